@@ -101,10 +101,12 @@ class RollingHash:
         return mix((prefix[ends] - prefix[starts]) * self._inv[starts] + (ends - starts).astype(np.uint64))
 
     def windows(self, values: np.ndarray, k: int) -> np.ndarray:
-        if len(values) < k:
+        return self.windows_of(self.prefix(values), k)
+
+    def windows_of(self, p: np.ndarray, k: int) -> np.ndarray:
+        n = len(p) - k
+        if n <= 0:
             return np.empty(0, np.uint64)
-        p = self.prefix(values)
-        n = len(values) - k + 1
         return mix((p[k:] - p[:n]) * self._inv[:n])
 
 

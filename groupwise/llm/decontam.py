@@ -52,9 +52,10 @@ def _bounds(mask: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return edge[::2], edge[1::2]
 
 
-def suffix_array(words: np.ndarray, depth: int) -> np.ndarray:
-    """Start positions in the order of the suffixes, compared by up to ``depth`` words.
+def suffix_array(words: np.ndarray, depth: int, span: int = 1) -> np.ndarray:
+    """Start positions in the order of the suffixes, compared by up to ``depth`` symbols.
 
+    ``words`` holds a symbol at each position, or ``span`` symbols packed in order.
     Prefix doubling: each round sorts only the groups that are still tied.  Suffixes that agree
     in all ``depth`` words keep the order of their positions.
     """
@@ -66,7 +67,6 @@ def suffix_array(words: np.ndarray, depth: int) -> np.ndarray:
     rank = np.empty(n + 1, np.int64)
     rank[n] = -1
     rank[order] = group_at
-    span = 1
     while span < depth:
         tied = np.flatnonzero(~(new & np.append(new[1:], True)))
         if not len(tied):

@@ -38,9 +38,10 @@ def source_targets(sizes: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_r
         (budget * F.sum("source_size").over(whole) - F.coalesce(F.sum("cap").over(before), F.lit(0.0)))
         / F.sum("w").over(after),
     )
-    # A source stays below its cap if the level left by all smaller ratios does not reach its ratio.
+    # The level left by all smaller ratios falls once it no longer reaches a ratio: the first such
+    # level, the largest, holds for all sources that follow.
     s = s.withColumn("open", F.when(F.col("level") < F.col("ratio"), F.col("level")))
-    s = s.withColumn("level", F.min("open").over(whole))
+    s = s.withColumn("level", F.max("open").over(whole))
     target = F.when(F.col("level").isNull() | (F.col("ratio") <= F.col("level")), F.col("cap")).otherwise(
         F.col("w") * F.col("level")
     )
@@ -136,7 +137,7 @@ def mix(docs: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_repeat: float
     )
 
     def fold(level: DataFrame, *by: str) -> DataFrame:
-        ordered = F.array_sort(F.collect_list(F.struct("c", "x")))
+        ordered = F.array_sort(F.collect_list(F.struct((-F.col("c")).alias("c"), "x")))
         xs = level.groupBy(*by).agg(F.transform(ordered, lambda o: o["x"]).alias("xs"))
         return xs.select(*by, _fight(F.col("xs")).alias("r"))
 
@@ -151,7 +152,8 @@ def mix(docs: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_repeat: float
         level = cut(fold(order_free(level).withColumn("b", F.col("b").cast("long") % F.lit(max(1, -(-most // BLOCK)))), "s", "c", "b"))
         done.append(level)
         most = -(-most // BLOCK)
-    # Over the classes of a source: one open document of each, a few hundred at most.
+    # Over the classes of a source: one open document of each, a few hundred at most, large ones
+    # first, so that what is rounded last is small.
     level = cut(fold(order_free(level), "s"))
     done.append(level)
     last = level.select(F.col("r.open").alias("o")).select(

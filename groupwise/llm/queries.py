@@ -7,10 +7,37 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, langid, linededup, mixing, quality, simhash
+from . import bwtdedup, decontam, langid, linededup, mixing, pii, quality, secrets, simhash, spans
 from .common import table, text_or_empty
 
 
+def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    left = bwtdedup.dedup_substrings(table(spark, sf_dir, "documents"))
+    return left.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("text", 256).alias("kept_sha256"))
+
+
+def op3_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = pii.scan(table(spark, sf_dir, "documents"))
+    base = F.col("base")
+    every = F.concat(spans.small(base), spans.small(F.col("found")))
+    return found.select(
+        "doc_id", *[spans.count(base, k).alias(f"n_{k}") for k in pii.KINDS],
+        F.sha2(spans.joined(base), 256).alias("base_sha256"), spans.joined(every).alias("spans"),
+        F.size("found").cast("long").alias("n_context"),
+    )
+
+
+def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = secrets.scan(table(spark, sf_dir, "documents"))
+    base = F.col("base")
+    every = F.array_sort(F.concat(spans.by_start(base), spans.by_start(F.col("found"))))
+    return found.select(
+        "doc_id", *[spans.count(base, k).alias(f"n_{k}") for k in secrets.KINDS],
+        F.sha2(spans.joined(base), 256).alias("base_sha256"), spans.joined(every).alias("spans"),
+        F.size("found").cast("long").alias("n_markov"),
+    )
+
+
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     prototypes = langid.train(docs.where(~langid.held_out()))
@@ -50,6 +77,9 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_substring_dedup": op2_substring_dedup,
+    "op3_personal_data": op3_personal_data,
+    "op4_secrets": op4_secrets,
     "op5_language_id": op5_language_id,
     "op6_line_dedup": op6_line_dedup,
     "op7_decontamination": op7_decontamination,
