@@ -171,9 +171,15 @@ def removed_starts(texts: list[bytes], doc_rank: np.ndarray, start: np.ndarray,
     at, block = repeated_intervals(shards, length)
     region = np.searchsorted(ends, at, "right")
     offset = at - (ends[region] - sizes[region])
-    order = np.lexsort((start[region] + offset, doc_rank[region], block))
-    again = np.concatenate(([False], block[order][1:] == block[order][:-1])) if len(order) else np.empty(0, bool)
-    gone = order[again]
+    place = start[region] + offset
+    order = np.lexsort((place, doc_rank[region], block))
+    if not len(order):
+        return region, offset
+    b, doc, place = block[order], doc_rank[region][order], place[order]
+    new = np.concatenate(([True], b[1:] != b[:-1]))
+    first = np.maximum.accumulate(np.where(new, np.arange(len(b)), 0))
+    # A repeated row brings the same place again, which is no repeat.
+    gone = order[(doc != doc[first]) | (place != place[first])]
     return region[gone], offset[gone]
 
 

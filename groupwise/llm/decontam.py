@@ -9,15 +9,17 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import RollingHash, text_or_empty
+from .common import RollingHash
 
 #: Words are runs of digits, letters and all characters beyond ASCII.
 _IS_WORD = np.zeros(256, bool)
 _IS_WORD[np.r_[0x30:0x3A, 0x61:0x7B, 0x80:0x100]] = True
 WINDOW = 10
-#: Words of one shard: its arrays stay below 100 MB.
-SHARD_WORDS = 1_000_000
+RESULT = ("n_words", "hit", "items", "longest")
+#: Bytes of text in one shard: its arrays stay below 100 MB.
+SHARD_BYTES = 6_000_000
 #: Words of benchmark items that are broadcast at once.
 BLOCK_WORDS = 1_000_000
 
@@ -168,16 +170,18 @@ def _blocks(benchmark: DataFrame) -> Iterator[list[tuple[Any, str]]]:
 
 
 def _scan(docs: DataFrame, items: dict[str, Any] | None, window: int) -> DataFrame:
-    id_type = dict(docs.dtypes)["doc_id"]
+    """Adds the result columns to ``docs``, or what these items have more to those it has."""
     shared = docs.sparkSession.sparkContext.broadcast(items)
-    out = pa.schema([("_gw_row", pa.int64()), ("n_words", pa.int64()), ("hit", pa.list_(pa.int64())), ("items", pa.list_(pa.string())), ("longest", pa.int64())])
+    own = [c for c in docs.columns if c not in RESULT]
+    before = all(c in docs.columns for c in RESULT)
+    at = docs.columns.index("text")
 
-    def shard(ids, rows, texts):
+    def shard(texts: list[bytes]):
         q, roll = shared.value, RollingHash()
         h, counts = word_hashes(texts, roll)
         empty = [[] for _ in texts]
         if q is None or not len(h):
-            return ids, rows, counts, empty, empty, np.zeros(len(texts), np.int64)
+            return counts, empty, empty, np.zeros(len(texts), np.int64)
         # A zero behind every document: no match runs over the end.
         doc_of = np.repeat(np.arange(len(texts)), counts)
         words = np.zeros(len(h) + len(texts), np.uint64)
@@ -188,7 +192,7 @@ def _scan(docs: DataFrame, items: dict[str, Any] | None, window: int) -> DataFra
         found = np.flatnonzero(hi > lo)
         n = hi[found] - lo[found]
         if not len(found):
-            return ids, rows, counts, empty, empty, np.zeros(len(texts), np.int64)
+            return counts, empty, empty, np.zeros(len(texts), np.int64)
         which = np.repeat(found, n)
         at = order[np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(lo[found], n)]
         doc = np.searchsorted(first, at, "right") - 1
@@ -202,73 +206,54 @@ def _scan(docs: DataFrame, items: dict[str, Any] | None, window: int) -> DataFra
         its = np.split(pair[:, 1], np.searchsorted(pair[:, 0], np.arange(1, len(texts))))
         best = np.zeros(len(texts), np.int64)
         np.maximum.at(best, doc, longest[which])
-        return ids, rows, counts, hits, its, best
-
-    def run(batches):
-        ids, rows, texts, size = [], [], [], 0
-
-        def flush():
-            i, r, c, hits, its, best = shard(ids, rows, texts)
-            names = [str(x) for x in shared.value["ids"]] if shared.value else []
-            return pa.RecordBatch.from_arrays(
-                [pa.array(i, id_pa), pa.array(r, pa.int64()), pa.array(c, pa.int64()), pa.array([x.tolist() if len(x) else [] for x in hits], pa.list_(pa.int64())), pa.array([sorted({names[k] for k in x.tolist()}) if len(x) else [] for x in its], pa.list_(pa.string())), pa.array(best, pa.int64())],
-                names=["doc_id", *out.names],
-            )
-
-        id_pa = None
-        for b in batches:
-            id_pa = b.schema.field(0).type
-            for i, r, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
-                ids.append(i)
-                rows.append(r)
-                texts.append(t.encode("utf-8", "surrogatepass"))
-                size += len(texts[-1]) // 6
-                if size >= SHARD_WORDS:
-                    yield flush()
-                    ids, rows, texts, size = [], [], [], 0
-        if ids:
-            yield flush()
-
-    d = docs.select("doc_id", F.xxhash64(text_or_empty()).alias("_gw_row"), text_or_empty().alias("text"))
-    return d.mapInArrow(run, f"doc_id {id_type}, _gw_row long, n_words long, hit array<long>, items array<string>, longest long")
+        return counts, hits, its, best
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = [str(x) for x in shared.value["ids"]] if shared.value else []
+        for batch in batches:
+            texts = [(t or "").encode("utf-8", "surrogatepass") for t in batch.column(at).to_pylist()]
+            lo = 0
+            while lo < len(texts):
+                hi, size = lo, 0
+                while hi < len(texts) and (hi == lo or size + len(texts[hi]) <= SHARD_BYTES):
+                    size += len(texts[hi])
+                    hi += 1
+                b = batch.slice(lo, hi - lo)
+                counts, hits, its, best = shard(texts[lo:hi])
+                hits = [x.tolist() if len(x) else [] for x in hits]
+                its = [sorted({names[k] for k in x.tolist()}) if len(x) else [] for x in its]
+                best = best.tolist()
+                if before:
+                    old = [b.column(b.schema.names.index(c)).to_pylist() for c in RESULT[1:]]
+                    hits = [sorted({*x, *y}) for x, y in zip(hits, old[0])]
+                    its = [sorted({*x, *y}) for x, y in zip(its, old[1])]
+                    best = [max(x, y) for x, y in zip(best, old[2])]
+                more = [pa.array(counts, pa.int64()), pa.array(hits, pa.list_(pa.int64())), pa.array(its, pa.list_(pa.string())), pa.array(best, pa.int64())]
+                yield pa.RecordBatch.from_arrays([b.column(b.schema.names.index(c)) for c in own] + more, names=[*own, *RESULT])
+                lo = hi
+
+    kinds = (T.LongType(), T.ArrayType(T.LongType()), T.ArrayType(T.StringType()), T.LongType())
+    fields = [*docs.select(*own).schema.fields, *[T.StructField(c, k) for c, k in zip(RESULT, kinds)]]
+    return docs.mapInArrow(run, T.StructType(fields))
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
-    """Per row of ``docs``: doc_id, _gw_row, n_words, hit (positions of words inside a match),
-    items (item_ids with an occurring window, as sorted strings), longest (words of the longest
-    verbatim match).
+    """The rows of ``docs`` with n_words, hit (positions of words inside a match), items (item_ids
+    with an occurring window, as sorted strings) and longest (words of the longest verbatim
+    match), which replace columns so named.
 
     Words are runs of digits, letters and characters beyond ASCII, with A-Z lower-cased.  Each
     task makes word suffix arrays of bounded shards of its documents and finds every window of
     every item by binary search.  A window is ``window`` words, or a whole shorter item; an item
     without words, and a null text, match nothing.  Items come in blocks of bounded size, each
-    against all documents; the blocks' results meet by document.
+    in a pass over all documents that adds to the columns of the pass before.
     """
-    parts = []
+    out, any_items = docs.drop(*RESULT), False
     for rows in _blocks(benchmark):
-        parts.append(_scan(docs, item_arrays(rows, window), window))
-    if not parts:
-        return _scan(docs, None, window)
-    if len(parts) == 1:
-        return parts[0]
-    both = parts[0]
-    for p in parts[1:]:
-        both = both.unionByName(p)
-    return both.groupBy("doc_id", "_gw_row").agg(
-        F.max("n_words").alias("n_words"),
-        F.array_sort(F.array_distinct(F.flatten(F.collect_list("hit")))).alias("hit"),
-        F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"),
-        F.max("longest").alias("longest"),
-    )
+        out, any_items = _scan(out, item_arrays(rows, window), window), True
+    return out if any_items else _scan(out, None, window)
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
     """The rows of ``docs`` in which no benchmark window occurs."""
-    bad = (
-        matches(docs, benchmark, window).where(F.size("hit") > 0)
-        .select(F.col("doc_id").alias("_gw_i"), F.col("_gw_row").alias("_gw_r")).distinct()
-    )
-    d = docs.withColumn("_gw_row", F.xxhash64(text_or_empty()))
-    return d.join(bad, d["doc_id"].eqNullSafe(F.col("_gw_i")) & (d["_gw_row"] == F.col("_gw_r")), "left_anti").select(
-        *[d[c] for c in docs.columns]
-    )
+    return matches(docs, benchmark, window).where(F.size("hit") == 0).select(*docs.columns)

@@ -10,8 +10,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-
-from .common import text_or_empty
+from pyspark.sql import types as T
 
 DIM = 1024
 GRAM = 3
@@ -115,7 +114,7 @@ def train(docs: DataFrame) -> dict[str, np.ndarray]:
 
 
 def predict(docs: DataFrame, prototypes: dict[str, np.ndarray]) -> DataFrame:
-    """Per row: doc_id, _gw_row, lang_pred, score, margin.
+    """The rows of ``docs`` with lang_pred, score and margin (which replace columns so named).
 
     The language whose prototype has the largest cosine with the document vector; ties go to the
     first name.  ``score`` is that cosine, at least 0; ``margin`` is its lead on the second.
@@ -125,10 +124,13 @@ def predict(docs: DataFrame, prototypes: dict[str, np.ndarray]) -> DataFrame:
     matrix = np.stack([prototypes[k] for k in names]).astype(np.float32) if names else np.zeros((0, DIM), np.float32)
     shared = docs.sparkSession.sparkContext.broadcast((names, matrix))
 
+    own = [c for c in docs.columns if c not in ("lang_pred", "score", "margin")]
+    at = own.index("text")
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names, matrix = shared.value
         for b in batches:
-            texts = b.column(2).to_pylist()
+            texts = [t or "" for t in b.column(at).to_pylist()]
             pred, score, margin = ["und"] * len(texts), np.zeros(len(texts)), np.zeros(len(texts))
             for lo in range(0, len(texts) if names else 0, BLOCK):
                 v, has = bundles(texts[lo : lo + BLOCK])
@@ -141,14 +143,12 @@ def predict(docs: DataFrame, prototypes: dict[str, np.ndarray]) -> DataFrame:
                     score[lo + i] = min(1.0, max(0.0, round(float(cos[i, best[i]]), 4)))
                     margin[lo + i] = round(float(cos[i, best[i]] - rest[i]), 4)
             yield pa.RecordBatch.from_arrays(
-                [b.column(0), b.column(1), pa.array(pred, pa.string()), pa.array(score), pa.array(margin)],
-                names=["doc_id", "_gw_row", "lang_pred", "score", "margin"],
+                [*b.columns, pa.array(pred, pa.string()), pa.array(score), pa.array(margin)],
+                names=[*own, "lang_pred", "score", "margin"],
             )
 
-    d = docs.select("doc_id", F.xxhash64(text_or_empty()).alias("_gw_row"), text_or_empty().alias("text"))
-    return d.mapInArrow(
-        run, f"doc_id {dict(docs.dtypes)['doc_id']}, _gw_row long, lang_pred string, score double, margin double"
-    )
+    schema = T.StructType([*docs.select(*own).schema.fields, T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType()), T.StructField("margin", T.DoubleType())])
+    return docs.select(*own).mapInArrow(run, schema)
 
 
 def held_out() -> Column:

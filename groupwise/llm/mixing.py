@@ -184,5 +184,5 @@ def mixed_documents(docs: DataFrame, **how) -> DataFrame:
     )
     return joined.select(
         *[d[c] for c in docs.columns],
-        F.explode(F.sequence(F.lit(0), F.col("_gw_copies") - 1)).cast("int").alias("copy"),
+        F.explode(F.sequence(F.lit(0), F.col("_gw_copies") - 1)).alias("copy"),
     )

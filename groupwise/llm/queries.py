@@ -7,8 +7,12 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bwtdedup, decontam, langid, linededup, mixing, pii, quality, secrets, simhash, spans
-from .common import table, text_or_empty
+from . import bwtdedup, chaining, decontam, langid, linededup, mixing, pii, quality, secrets, simhash, spans
+from .common import table
+
+
+def op1_fuzzy_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chaining.passages(table(spark, sf_dir, "documents"))
 
 
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -41,7 +45,7 @@ def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     prototypes = langid.train(docs.where(~langid.held_out()))
-    return langid.predict(docs, prototypes).select(
+    return langid.predict(docs.select("doc_id", "text"), prototypes).select(
         "doc_id", langid.held_out().alias("held_out"), "lang_pred", "score", "margin"
     )
 
@@ -55,7 +59,7 @@ def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = decontam.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    found = decontam.matches(table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "benchmark"))
     return found.select(
         "doc_id", "n_words", F.size("hit").cast("long").alias("n_hit"), F.size("items").cast("long").alias("n_items"),
         F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.size("hit") > 0).alias("contaminated"),
@@ -77,6 +81,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_fuzzy_passages": op1_fuzzy_passages,
     "op2_substring_dedup": op2_substring_dedup,
     "op3_personal_data": op3_personal_data,
     "op4_secrets": op4_secrets,

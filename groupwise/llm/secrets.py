@@ -5,6 +5,8 @@ Everything is a DataFrame expression; no Python runs on the executors.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -55,28 +57,30 @@ def candidates(docs: DataFrame, min_length: int) -> DataFrame:
     return base.select("doc_id", "_gw_row", "base", kept.alias("cand"))
 
 
-def train(labelled: DataFrame, smoothing: float = 0.5) -> list[float]:
+def train(labelled: DataFrame, smoothing: float = 0.5, backoff: float = 8.0) -> list[float]:
     """Log-likelihood ratio, random over ordinary, of each pair of neighbouring characters.
 
     ``labelled`` has ``value`` and ``random`` (boolean), one row per different sample.  Two models of
     first order are counted by partially aggregated sums; the driver gets one number per pair
-    of the fixed alphabet, whatever the corpus.  Pairs never seen are smoothed.
+    of the fixed alphabet, whatever the corpus.  Rare rows lean on the frequencies of
+    single characters.
     """
     n = len(ALPHABET)
     counts = (
         labelled.select("random", F.explode(_pairs(F.col("value"))).alias("pair"))
         .groupBy("random", "pair").agg(F.count(F.lit(1)).alias("n"))
     )
-    import math
-
-    table = {True: [smoothing] * (n * n), False: [smoothing] * (n * n)}
+    seen = {True: [0] * (n * n), False: [0] * (n * n)}
     for r in counts.collect():
-        table[r["random"]][r["pair"]] += r["n"]
-    rows = {k: [sum(v[i * n : (i + 1) * n]) for i in range(n)] for k, v in table.items()}
-    return [
-        round(math.log(table[True][p] / rows[True][p // n]) - math.log(table[False][p] / rows[False][p // n]), 6)
-        for p in range(n * n)
-    ]
+        seen[r["random"]][r["pair"]] += r["n"]
+
+    def logs(table: list[int]) -> list[float]:
+        single = [sum(table[b::n]) + smoothing for b in range(n)]
+        rows = [sum(table[a * n : (a + 1) * n]) for a in range(n)]
+        share = [x / sum(single) for x in single]
+        return [math.log((table[a * n + b] + backoff * share[b]) / (rows[a] + backoff)) for a in range(n) for b in range(n)]
+
+    return [round(x - y, 6) for x, y in zip(logs(seen[True]), logs(seen[False]))]
 
 
 def llr(value: Column, model: list[float]) -> Column:

@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import cut, text_or_empty
@@ -119,7 +119,7 @@ def ring_links(fps: DataFrame, distance: int = 3, segments: int = 16) -> DataFra
 
 
 def near_groups(docs: DataFrame, distance: int = 3, words: int = 3, segments: int = 16) -> DataFrame:
-    """Per row of ``docs``: doc_id, _gw_row, fp, component_id.
+    """Per row of ``docs``: doc_id, _gw_row, fp, component_id, _gw_root.
 
     ``component_id`` is the smallest doc_id of all documents reachable over links of at most
     ``distance`` differing bits, itself included.  Texts without words have the fingerprint
@@ -135,8 +135,22 @@ def near_groups(docs: DataFrame, distance: int = 3, words: int = 3, segments: in
         "fp", "least", F.coalesce("root", "fp").alias("root")
     )
     least = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    by_fp = named.select("fp", "root").join(least, "root").select(F.col("fp").alias("_gw_fp"), "component_id")
-    return prints.join(by_fp, F.col("fp") == F.col("_gw_fp")).select("doc_id", "_gw_row", "fp", "component_id")
+    by_fp = named.select("fp", "root").join(least, "root").select(F.col("fp").alias("_gw_fp"), "component_id", F.col("root").alias("_gw_root"))
+    return prints.join(by_fp, F.col("fp") == F.col("_gw_fp")).select("doc_id", "_gw_row", "fp", "component_id", "_gw_root")
+
+
+def keep_one(docs: DataFrame, **how) -> DataFrame:
+    """One row of ``docs`` for each group: its smallest doc_id, and of rows with that id one."""
+    groups = near_groups(docs, **how)
+    order = F.struct(F.col("doc_id").isNull().alias("null"), "doc_id", "_gw_row")
+    # A component is named by its smallest doc_id; that id's rows may lie in several components.
+    chosen = groups.groupBy("component_id", "_gw_root").agg(F.min(order).alias("o")).select(
+        F.col("o.doc_id").alias("_gw_i"), F.col("o._gw_row").alias("_gw_r")
+    )
+    d = docs.withColumn("_gw_row", F.xxhash64(text_or_empty()))
+    kept = d.join(chosen, d["doc_id"].eqNullSafe(F.col("_gw_i")) & (d["_gw_row"] == F.col("_gw_r")), "left_semi")
+    nth = Window.partitionBy("doc_id", "_gw_row").orderBy(F.lit(1))
+    return kept.withColumn("_gw_nth", F.row_number().over(nth)).where(F.col("_gw_nth") == 1).select(*[d[c] for c in docs.columns])
 
 
 def hex_of(fp: Column) -> Column:
