@@ -57,10 +57,12 @@ class Store:
 
     def __init__(self, spark: SparkSession, sf_dir: str, home: str | None = None, buckets: int = BUCKETS) -> None:
         self.spark, self.sf_dir, self.buckets = configure(spark), sf_dir, buckets
-        self.tag = hashlib.sha1(f"{sf_dir}|{LAYOUT_VERSION}|{buckets}".encode()).hexdigest()[:10]
+        self.files = Files(spark)
+        # The bytes of the given tables are part of the name: changed tables get a store of their own.
+        seen = f"{sf_dir}|{self.files.size(sf_dir)}|{LAYOUT_VERSION}|{buckets}"
+        self.tag = hashlib.sha1(seen.encode()).hexdigest()[:10]
         self.root = f"{home or shared_folder(spark)}/{self.tag}"
         self._names = hashlib.sha1(self.root.encode()).hexdigest()[:10]
-        self.files = Files(spark)
         self._manifest = f"{self.root}/manifest.json"
         self.groups: dict[str, GroupSpec] = {}
         self._attached: set[str] = set()
