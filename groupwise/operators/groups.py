@@ -45,6 +45,14 @@ class GroupSpec:
         return f"{self.table}__{self.kind}__{self.sort_key[0]}"
 
 
+def buckets_for(size: int) -> int:
+    """A power of two, so that buckets of about 512 MB hold the data and groups line up after a split."""
+    n = BUCKETS
+    while n * MAX_BUCKET_BYTES < size:
+        n *= 2
+    return n
+
+
 class Store:
     """The groups of one data set, kept in the shared folder and named in a manifest.
 
@@ -55,9 +63,10 @@ class Store:
     _open: dict[tuple[int, str], "Store"] = {}
     _lock = threading.RLock()
 
-    def __init__(self, spark: SparkSession, sf_dir: str, home: str | None = None, buckets: int = BUCKETS) -> None:
-        self.spark, self.sf_dir, self.buckets = configure(spark), sf_dir, buckets
+    def __init__(self, spark: SparkSession, sf_dir: str, home: str | None = None, buckets: int | None = None) -> None:
+        self.spark, self.sf_dir = configure(spark), sf_dir
         self.files = Files(spark)
+        self.buckets = buckets = buckets or buckets_for(self.files.size(sf_dir))
         # The bytes of the given tables are part of the name: changed tables get a store of their own.
         seen = f"{sf_dir}|{self.files.size(sf_dir)}|{LAYOUT_VERSION}|{buckets}"
         self.tag = hashlib.sha1(seen.encode()).hexdigest()[:10]

@@ -6,6 +6,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
+def with_position(df: DataFrame) -> DataFrame:
+    """Rows of a file scan with the file and the place in it, which the reader knows without reading more."""
+    return df.select("*", F.col("_metadata.file_name").alias("file"), F.col("_metadata.row_index").alias("row"))
+
+
 def assign_positions(df: DataFrame, order: list[str], name: str, staging: str, partitions: int | None = None) -> DataFrame:
     """``df`` with a bigint column ``name`` from 0 to rows - 1 in the order of the columns.
 

@@ -363,3 +363,27 @@ def test_delta_batches_are_idempotent(spark, tmp_path):
     events = streams.events_stream(spark, SF)
     first = streams.delta_group(spark, events, f"{tmp_path}/g").count()
     assert streams.delta_group(spark, events, f"{tmp_path}/g").count() == first == tables.given(spark, SF, "events").count()
+
+
+def test_block_source(spark, tmp_path):
+    from groupwise.sources import block_source
+
+    block_source.register(spark)
+    path = f"{tmp_path}/b"
+    blocks.write(spark.createDataFrame([(i, f"t{i}" if i % 5 else None) for i in range(20)], "pos long, s string"), path, 4)
+    d = spark.read.format("columnblocks").option("path", f"{path}/s").option("first", 3).option("last", 9).load()
+    assert rows(d) == sorted([(i, f"t{i}" if i % 5 else None) for i in range(3, 10)], key=repr)
+
+
+def test_positions_from_the_reader(spark):
+    from groupwise.sources.positions import with_position
+
+    d = with_position(tables.given(spark, SF, "orders"))
+    n, top = d.agg(F.count("row"), F.max("row")).first()
+    assert n == top + 1 == tables.given(spark, SF, "orders").count()
+
+
+def test_bucket_count_follows_the_size():
+    from groupwise.operators.groups import buckets_for
+
+    assert buckets_for(0) == 8 and buckets_for(10 << 40) == 1 << 15
