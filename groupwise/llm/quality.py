@@ -96,13 +96,13 @@ def signals(docs: DataFrame) -> DataFrame:
     return step.withColumn("base_failed", failed)
 
 
-def judge(docs: DataFrame, min_docs: int = 20, host_share: float = 0.01, min_left: float = 0.5) -> DataFrame:
+def judge(docs: DataFrame, min_docs: int = 20, host_percent: int = 1, left_percent: int = 30) -> DataFrame:
     """Signals plus the verdict of line frequency on each host (``source``; null is a host too).
 
     A line of a host is common if it stands in at least ``min_docs`` different texts of the host
-    and in more than ``host_share`` of its different texts; exact copies count once, since they
-    are the business of deduplication.  A document is depleted if common lines leave it fewer
-    than 10 words or less than ``min_left`` of its words.  ``kept`` is false for documents that
+    and in more than ``host_percent`` of its different texts; exact copies count once, since they
+    are the business of deduplication.  A document is depleted if common lines leave it less
+    than ``left_percent`` of its words, so a short document with one such line stays.  ``kept`` is false for documents that
     fail the base rules or are depleted.  Repeated rows get the same verdict.
     """
     base = cut(signals(docs))
@@ -118,7 +118,7 @@ def judge(docs: DataFrame, min_docs: int = 20, host_share: float = 0.01, min_lef
     )
     common = (
         counts.join(sizes.withColumnRenamed("_gw_host", "_gw_s"), F.col("_gw_host").eqNullSafe(F.col("_gw_s")))
-        .where(F.col("n") > host_share * F.col("n_texts"))
+        .where(100 * F.col("n") > host_percent * F.col("n_texts"))
         .select(F.col("_gw_host").alias("_gw_ch"), F.col("h").alias("_gw_hash"))
     )
     lines = (
@@ -138,7 +138,7 @@ def judge(docs: DataFrame, min_docs: int = 20, host_share: float = 0.01, min_lef
         "left",
     )
     left = F.col("n_words") - F.coalesce("_gw_lost", F.lit(0))
-    depleted = (left < 10) | (left < min_left * F.col("n_words"))
+    depleted = 100 * left < left_percent * F.col("n_words")
     return out.select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed",
         (F.when(F.col("base_failed"), 0).otherwise(F.coalesce("_gw_lost", F.lit(0)))).cast("long").alias("n_common_words"),

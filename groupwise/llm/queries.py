@@ -158,7 +158,7 @@ hosts as (select source, count(distinct md5(t)) as n_texts from d group by sourc
 common as (
   select l.source, k from (select source, k, count(distinct th) as n from lines group by source, k) l
   join hosts h on l.source is not distinct from h.source
-  where n >= 20 and n > 0.01 * n_texts),
+  where n >= 20 and 100 * n > n_texts),
 lost as (
   select doc_id, sum(nw)::bigint as n from lines join common on lines.source is not distinct from common.source and lines.k = common.k
   group by doc_id),
@@ -170,6 +170,6 @@ s as (
 b as (select *, n_words < 10 or 100 * n_repeat_words > 20 * n_words as base_failed from s)
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
        (case when base_failed then 0 else lost end)::bigint as n_common_words,
-       not base_failed and n_words - lost >= 10 and n_words - lost >= 0.5 * n_words as kept
+       not base_failed and 100 * (n_words - lost) >= 30 * n_words as kept
 from b""",
 }

@@ -109,15 +109,15 @@ def test_merged_intervals_equal_sorted_ones():
     rng = np.random.default_rng(5)
     shards = []
     for _ in range(4):
-        s = rng.integers(1, 3, 400).astype(np.uint16)
-        s[[99, 250, 399]] = 0
+        s = rng.integers(1, 3, 400).astype(np.uint8)
+        s[[99, 250, 399]] = bwtdedup.END
         shards.append(s)
     whole = np.concatenate(shards)
     at, block = bwtdedup.repeated_intervals(shards, 9)
     groups = defaultdict(set)
     for i in range(len(whole) - 8):
         w = whole[i : i + 9]
-        if (w != 0).all():
+        if (w != bwtdedup.END).all():
             groups[w.tobytes()].add(i)
     got = defaultdict(set)
     for a, b in zip(at.tolist(), block.tolist()):
@@ -310,7 +310,7 @@ def test_suffix_array():
 
 
 def test_quality(docs, empty):
-    out = quality.judge(docs, min_docs=3, host_share=0.0).collect()
+    out = quality.judge(docs, min_docs=3, host_percent=0).collect()
     assert len(out) == len(rows())
     data = rows()
     texts = dict((r[0], (r[1] or "", r[3])) for r in data)
@@ -329,7 +329,7 @@ def test_quality(docs, empty):
         lines = [x for x in t.split("\n") if split(x)]
         failed = len(w) < 10 or 100 * len(rep) > 20 * len(w)
         lost = sum(len(split(x)) for x in lines if len(seen[host, key(x)]) >= 3)
-        kept = not failed and len(w) - lost >= 10 and len(w) - lost >= 0.5 * len(w)
+        kept = not failed and 100 * (len(w) - lost) >= 30 * len(w)
         assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words, r.base_failed, r.kept) == (
             len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", t)), len(lines) - len(set(lines)), len(rep), failed, kept
         ), r.doc_id
