@@ -11,6 +11,12 @@ Conventions of every operator here:
 
 from __future__ import annotations
 
+import atexit
+import contextlib
+import gc
+import time
+import uuid
+
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -25,18 +31,63 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the cluster's shared folder; only where none is named (tests), set one."""
+def shared_folder(spark: SparkSession) -> str:
+    """The folder for files that executors share: the cluster's checkpoint folder.
+
+    Only where none is named (tests), one of our own is set.
+    """
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        shared = sc.getConf().get("spark.checkpoint.dir")
-        sc.setCheckpointDir(shared or "/tmp/checkpoints")
+        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or "/tmp/checkpoints")
+    return sc._jsc.sc().getCheckpointDir().get()
+
+
+_tables: set[str] = set()
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Write ``df`` to the shared checkpoint folder and go on from the files."""
-    ensure_checkpoint_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    """Write ``df`` as a table to the shared folder and go on from its files.
+
+    They outlive the executors, end the lineage, and take less room than checkpointed rows.
+    Tables that are left when the driver's Python ends are removed.
+    """
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
+    if not _tables:
+        atexit.register(_remove_all, spark)
+    _tables.add(path)
+    df.write.parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._gw_path = path
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Remove the table behind a result of :func:`cut` that nothing reads any more."""
+    _remove(df.sparkSession, df._gw_path)
+    _tables.discard(df._gw_path)
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def _remove_all(spark: SparkSession) -> None:
+    with contextlib.suppress(Exception):  # the session may have ended first
+        for path in _tables:
+            _remove(spark, path)
+
+
+def release(spark: SparkSession) -> None:
+    """Let go of shuffle files whose plans nothing names any more.
+
+    Spark removes them when the driver collects its garbage, which a small driver rarely does.
+    """
+    for _ in range(2):  # names on the Python side go first, and reach the driver's JVM a little later
+        gc.collect()
+        time.sleep(0.3)
+        spark.sparkContext._jvm.System.gc()
 
 
 def ascii_lower(c: Column) -> Column:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut
+from .common import cut, discard
 
 
 def _state(e: DataFrame) -> tuple:
@@ -19,7 +19,7 @@ def connected_components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     ``edges`` has columns ``u`` and ``v`` of one ordered type.  Each round first hangs every larger
     neighbour of a node on its smallest neighbour, then every smaller one; it ends when the edges
     form stars, after a number of rounds that grows with the logarithm of the longest path.
-    Each step is two partially aggregated shuffles over the edges, written to the checkpoint folder.
+    Each step is two partially aggregated shuffles over the edges, written to the shared folder.
     """
     e = cut(
         edges.where(F.col("u") != F.col("v"))
@@ -39,7 +39,8 @@ def connected_components(edges: DataFrame, rounds: int = 60) -> DataFrame:
             .unionByName(small.select("u", F.col("m").alias("v")))
             .where(F.col("u") != F.col("v")).distinct()
         )
-        e, before, state = new, state, _state(new)
+        old, e, before, state = e, new, state, _state(new)
+        discard(old)
         if before == state:
             break
     else:

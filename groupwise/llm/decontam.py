@@ -59,10 +59,10 @@ def suffix_array(words: np.ndarray, depth: int, span: int = 1) -> np.ndarray:
 
     ``words`` holds a symbol at each position, or ``span`` symbols packed in order.
     Prefix doubling: each round sorts only the groups that are still tied.  Suffixes that agree
-    in all ``depth`` words keep the order of their positions.
+    in all ``depth`` words stand in any order.
     """
     n = len(words)
-    order = np.argsort(words, kind="stable")
+    order = np.argsort(words)
     v = words[order]
     new = np.concatenate(([True], v[1:] != v[:-1]))
     group_at = np.maximum.accumulate(np.where(new, np.arange(n), 0))
@@ -76,7 +76,7 @@ def suffix_array(words: np.ndarray, depth: int, span: int = 1) -> np.ndarray:
         at = order[tied]
         second = rank[np.minimum(at + span, n)]
         first = group_at[tied]
-        by = np.lexsort((second, first))
+        by = np.argsort(first * (n + 1) + (second + 1))
         order[tied] = at[by]
         s = second[by]
         f = first[by]
