@@ -46,7 +46,9 @@ def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> Data
     per task); texts move once, to meet the positions to drop.
     """
     hashed = cut(line_hashes(docs, min_chars))
-    common = (
+    # As a table of its own the shared lines do not fix how the join below is dealt out, so a line
+    # in very many documents can be split.
+    common = cut(
         hashed.select("_gw_id", F.explode(F.array_distinct(F.col("_gw_lines.h"))).alias("h"))
         .groupBy("h")
         .agg(F.count(F.lit(1)).alias("n"), F.max("_gw_id").alias("last"))
