@@ -169,7 +169,8 @@ def mix(docs: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_repeat: float
 
 
 def mixed_documents(docs: DataFrame, **how) -> DataFrame:
-    """The rows of ``docs`` as often as :func:`mix` takes them, with ``copy`` from 0 on."""
+    """The rows of ``docs`` as often as :func:`mix` takes them, with ``copy`` from 0 on, which replaces a
+    column so named."""
     counts = mix(docs, **how).where(F.col("copies") > 0).select(
         F.col("doc_id").alias("_gw_i"), F.col("_gw_row").alias("_gw_r"), F.col("_gw_nth").alias("_gw_n"),
         F.col("source").alias("_gw_s"), "copies",
@@ -183,6 +184,6 @@ def mixed_documents(docs: DataFrame, **how) -> DataFrame:
         & (d["_gw_nth"] == F.col("_gw_n")) & d["source"].eqNullSafe(F.col("_gw_s")),
     )
     return joined.select(
-        *[d[c] for c in docs.columns],
+        *[d[c] for c in docs.columns if c != "copy"],
         F.explode(F.sequence(F.lit(0), F.col("_gw_copies") - 1)).alias("copy"),
     )

@@ -97,6 +97,24 @@ _UP, _LOW = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _BLANK = "' '||chr(9)||chr(10)||chr(11)||chr(12)||chr(13)"
 
 ORACLE: dict[str, str] = {
+    "op2_substring_dedup": """
+with d as (select doc_id, hex(encode(coalesce(text, ''))) as h from documents),
+w as (select doc_id, i, md5(substr(h, 2 * i + 1, 200)) as s from (select doc_id, h, unnest(range(0, len(h) // 2 - 99)) as i from d)),
+gone as (select doc_id, i from (select doc_id, i, row_number() over (partition by s order by doc_id, i) as n from w) where n > 1),
+marked as (select doc_id, i, case when i <= lag(i) over (partition by doc_id order by i) + 100 then 0 else 1 end as fresh from gone),
+numbered as (select doc_id, i, sum(fresh) over (partition by doc_id order by i) as run from marked),
+runs as (select doc_id, min(i) as a, max(i) + 100 as b from numbered group by doc_id, run),
+cuts as (
+  select doc_id, coalesce(lag(b) over (partition by doc_id order by a), 0) as from_, a as to_ from runs
+  union all
+  select d.doc_id, coalesce(m.b, 0), len(h) // 2 from d left join (select doc_id, max(b) as b from runs group by doc_id) m using (doc_id)),
+kept as (
+  select doc_id, string_agg(substr(h, 2 * from_ + 1, 2 * (to_ - from_)), '' order by from_) as k
+  from cuts join d using (doc_id) group by doc_id),
+total as (select doc_id, sum(b - a)::bigint as gone, count(*)::bigint as n from runs group by doc_id)
+select doc_id, (len(h) // 2)::bigint as n_bytes, coalesce(gone, 0)::bigint as n_removed, coalesce(n, 0)::bigint as n_spans,
+       sha256(from_hex(coalesce(k, ''))) as kept_sha256
+from d left join kept using (doc_id) left join total using (doc_id)""",
     "op6_line_dedup": f"""
 with lines as (
   select doc_id, unnest(string_split(coalesce(text, ''), chr(10))) as line,
