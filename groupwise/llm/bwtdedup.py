@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import RollingHash, cut, sliding_min, text_or_empty
+from .common import RollingHash, cut, release, sliding_min, text_or_empty
 from .decontam import suffix_array
 
 LENGTH = 100
@@ -17,10 +18,11 @@ LENGTH = 100
 GRAM = 20
 #: Bytes of text in a pass of the scan, in a shard and in a bucket.
 PASS, SHARD, BUCKET = 1 << 20, 1 << 18, 1 << 21
-#: Different regions of one anchor from which it is split into single windows.
-HOT = 2000
+#: Different regions of one anchor above which its windows part ways: a bucket stays small.
+HOT = 20_000
 _LOW = np.uint64(0xFFFFFF)
-SYMBOL_BITS, PACKED = 9, 7
+#: A byte that UTF-8 never has ends each region; symbols in a 64-bit word.
+END, PACKED = 0xFF, 8
 
 
 # ---- candidate regions -------------------------------------------------------------------------
@@ -107,61 +109,77 @@ def _scan(docs: DataFrame, length: int) -> DataFrame:
 # ---- transforms and their merge ----------------------------------------------------------------
 
 
-def transform(symbols: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Suffix order, last column and LF map of a shard (symbols above 0, 0 ends a region)."""
+def transform(symbols: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Suffix order, last column, LF map and first symbols of a shard that ends with END."""
     n = len(symbols)
-    padded = np.concatenate((symbols, np.zeros(PACKED, np.uint16))).astype(np.uint64)
+    padded = np.concatenate((symbols, np.full(PACKED, END, np.uint8)))
     packed = np.zeros(n, np.uint64)
     for i in range(PACKED):
-        packed = (packed << np.uint64(SYMBOL_BITS)) | padded[i : i + n]
+        packed = (packed << np.uint64(8)) | padded[i : i + n]
     order = suffix_array(packed, LENGTH, PACKED)
     place = np.empty(n, np.int32)
     place[order] = np.arange(n, dtype=np.int32)
     before = order - 1  # the first suffix wraps to the last, which is an end mark
-    return order.astype(np.int32), symbols[before], place[before]
+    return order.astype(np.int32), symbols[before], place[before], packed[order]
 
 
 def repeated_intervals(shards: list[np.ndarray], length: int) -> tuple[np.ndarray, np.ndarray]:
     """Suffixes whose first ``length`` symbols occur more than once, and the interval of each.
 
-    The interleave of the shards' sorted suffixes starts in shard order and is refined by one
-    symbol a round: every suffix hands its place, through the last column and the LF map of its
-    shard, to the suffix one symbol longer, in the stable order of that symbol.  A place where
-    the interval changes is a common prefix that ends there.  Intervals of one suffix are
-    settled and leave the work, so the rounds cost what is still repeated.
+    The shards' sorted suffixes are first interleaved by the symbols that a word holds, as a merge of
+    sorted runs.  The interleave is then refined by one symbol a round: every suffix hands its
+    place, through the last column and the LF map of its shard, to the suffix one symbol
+    longer, in the stable order of that symbol; no suffix is compared again.  Where the interval
+    changes, a common prefix ends.  Intervals of one suffix are settled and leave the work, so
+    the rounds cost what is still repeated.
     """
     parts = [transform(s) for s in shards]
     base = np.cumsum([0] + [len(s) for s in shards])
     last = np.concatenate([p[1] for p in parts])
-    back = np.concatenate([p[2].astype(np.int32) + np.int32(o) for p, o in zip(parts, base)])
-    where = np.concatenate([p[0].astype(np.int32) + np.int32(o) for p, o in zip(parts, base)])
-    now = np.arange(len(last), dtype=np.int32)
-    block = np.zeros(len(last), np.int32)
-    for _ in range(length):
-        c = last[now]
-        inside = c != 0
-        now, block, c = now[inside], block[inside], c[inside]
-        order = np.argsort(c, kind="stable")
-        now, block, c = back[now[order]], block[order], c[order]
+    back = np.concatenate([p[2] + np.int32(o) for p, o in zip(parts, base)])
+    where = np.concatenate([p[0] + np.int32(o) for p, o in zip(parts, base)])
+    depth = min(PACKED, length)
+    first = np.concatenate([p[3] for p in parts]) >> np.uint64(8 * (PACKED - depth))
+    now = np.argsort(first, kind="stable").astype(np.int32)
+    first = first[now]
+    # Suffixes that end within these symbols are shorter than any window.
+    ended = np.zeros(len(first), bool)
+    for i in range(depth):
+        ended |= ((first >> np.uint64(8 * i)) & np.uint64(255)) == END
+    now, first = now[~ended], first[~ended]
+    now, block = _keep_repeated(now, first[1:] != first[:-1], 1.0)
+    for _ in range(length - depth):
         if not len(now):
             break
-        new = np.ones(len(now) + 1, bool)
-        new[1:-1] = (block[1:] != block[:-1]) | (c[1:] != c[:-1])
-        many = ~(new[:-1] & new[1:])
-        block = np.cumsum(new[:-1], dtype=np.int32)[many]
-        now = now[many]
+        c = last[now]
+        # END sorts behind all symbols: what it would lengthen has no symbol before it.
+        order = np.argsort(c, kind="stable")[: len(c) - np.count_nonzero(c == END)]
+        now, block, c = back[now[order]], block[order], c[order]
+        now, block = _keep_repeated(now, (block[1:] != block[:-1]) | (c[1:] != c[:-1]), 0.9)
+    now, block = _keep_repeated(now, block[1:] != block[:-1], 1.0)
     return where[now], block
 
 
+def _keep_repeated(now: np.ndarray, change: np.ndarray, share: float) -> tuple[np.ndarray, np.ndarray]:
+    """The suffixes with the numbers of their intervals, without those alone in one.
+
+    Lone suffixes may stay for a while, until no more than ``share`` of all would.
+    """
+    new = np.ones(len(now) + 1, bool)
+    new[1 : max(1, len(now))] = change
+    block = np.cumsum(new[:-1], dtype=np.int32)
+    lone = new[:-1] & new[1:]
+    if len(now) - np.count_nonzero(lone) <= share * len(now):
+        return now[~lone], block[~lone]
+    return now, block
+
+
 def removed_starts(texts: list[bytes], doc_rank: np.ndarray, start: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
     """Region and offset of every window that also starts earlier, given regions in any order."""
     sizes = np.array([len(t) + 1 for t in texts], np.int64)
     ends = np.cumsum(sizes)
-    symbols = np.zeros(ends[-1], np.uint16)
-    text = np.frombuffer(b"\0".join(texts) + b"\0", np.uint8)
-    symbols[:] = text
-    symbols += 1
-    symbols[ends - 1] = 0
+    mark = bytes([END])
+    symbols = np.frombuffer(mark.join(texts) + mark, np.uint8)
     shards, lo = [], 0
     while lo < len(texts):  # whole regions, about SHARD bytes
         begin = ends[lo] - sizes[lo]
@@ -213,55 +231,66 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     id_type = dict(docs.dtypes)["doc_id"]
     grams = _scan(docs, length)
     often = grams.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > 1)
-    runs = cut(grams.join(often.select(F.col("anchor").alias("a")), F.col("anchor") == F.col("a"), "left_semi"))
-    distinct = cut(runs.groupBy("anchor", "region").agg(F.min(F.struct("doc_id", "loc")).alias("first")))
+    often = cut(often.select(F.col("anchor").alias("a")))  # joined as a table, so that a frequent anchor can be split
+    runs = cut(grams.join(often, F.col("anchor") == F.col("a"), "left_semi"))
+    del grams, often
+    release(docs.sparkSession)
+    distinct = runs.groupBy("anchor", "region").agg(F.min(F.struct("doc_id", "loc")).alias("first"), F.count(F.lit(1)).alias("copies"))
     # Equal regions after the first are covered as a whole.
-    d = distinct.select(F.col("anchor").alias("a"), F.col("region").alias("r"), "first")
+    d = cut(distinct.where(F.col("copies") > 1).select(F.col("anchor").alias("a"), F.col("region").alias("r"), "first"))
     start = F.shiftrightunsigned("loc", 8).bitwiseAND((1 << 36) - 1)
     count = F.col("loc").bitwiseAND(255)
     copies = runs.join(d, (F.col("anchor") == F.col("a")) & (F.col("region") == F.col("r"))).where(
         ~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("loc") == F.col("first.loc")))
     ).select("doc_id", F.shiftrightunsigned("loc", 44).alias("row"), start.alias("start"), (start + count + (length - 1)).alias("end"))
-    # The first of each kind goes, with its text, through the transforms.
-    wanted = distinct.select("anchor", "first.doc_id", "first.loc").groupBy(
-        F.col("doc_id").alias("i"), F.shiftrightunsigned("loc", 44).alias("w")
-    ).agg(F.collect_list(F.struct("anchor", "loc")).alias("runs"))
+    # A window can only be shared by regions of one anchor.  Where an anchor has several different
+    # regions, the first of each goes, with its text, through the transforms; a region that
+    # is alone has no window that another one holds.
+    several = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > 1)
+    several = cut(distinct.join(several.withColumnRenamed("anchor", "h"), F.col("anchor") == F.col("h")).select("anchor", "first.doc_id", "first.loc", "n"))
+    buckets = max(1, several.count() * (length + 42) // BUCKET)
+    t = texts_of(docs)
+
+    wanted = several.groupBy(F.col("doc_id").alias("i"), F.shiftrightunsigned("loc", 44).alias("w")).agg(
+        F.collect_list(F.struct("anchor", "loc", (F.col("n") > HOT).alias("hot"))).alias("runs")
+    )
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Regions with their text; of hot anchors each window with a hash of its bytes."""
         for b in batches:
-            out: dict[str, list] = {"anchor": [], "doc_id": [], "loc": [], "text": []}
+            hot, key, ids, locs, pieces = [], [], [], [], []
             for i, text, runs in zip(*[c.to_pylist() for c in b.columns]):
                 raw = text.encode("utf-8", "surrogatepass")
                 for r in runs:
-                    s = (r["loc"] >> 8) & ((1 << 36) - 1)
-                    out["anchor"].append(r["anchor"])
-                    out["doc_id"].append(i)
-                    out["loc"].append(r["loc"])
-                    out["text"].append(raw[s : s + (r["loc"] & 255) + length - 1])
-            types = [pa.int64(), b.schema.field(0).type, pa.int64(), pa.binary()]
-            yield pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(out.values(), types)], names=list(out))
+                    loc, n = r["loc"], r["loc"] & 255
+                    s = (loc >> 8) & ((1 << 36) - 1)
+                    for j in range(n) if r["hot"] else (0,):
+                        hot.append(r["hot"])
+                        key.append(0 if r["hot"] else r["anchor"] % buckets)
+                        ids.append(i)
+                        locs.append(loc - n + 1 + (j << 8) if r["hot"] else loc)
+                        pieces.append(blake2b(raw[s + j : s + j + length], digest_size=16).digest() if r["hot"] else raw[s : s + n + length - 1])
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(hot, pa.bool_()), pa.array(key, pa.int64()), pa.array(ids, b.schema.field(0).type), pa.array(locs, pa.int64()), pa.array(pieces, pa.binary())],
+                names=["hot", "bucket", "doc_id", "loc", "text"],
+            )
 
     t = texts_of(docs)
     with_text = t.join(wanted, t["doc_id"].eqNullSafe(F.col("i")) & (t["row"] == F.col("w"))).select("doc_id", "text", "runs")
-    regions = with_text.mapInArrow(extract, f"anchor long, doc_id {id_type}, loc long, text binary")
-    per = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("n"))
-    hot = per.where(F.col("n") >= HOT).select(F.col("anchor").alias("h"), F.lit(True).alias("hot"))
-    total = distinct.count()
-    buckets = max(1, total * (length + 42) // BUCKET)
-    split = regions.join(hot, F.col("anchor") == F.col("h"), "left")
-    # A hot anchor's windows part ways by their own content.
-    steps = F.when(F.col("hot"), F.sequence(F.lit(0), (count - 1).cast("int"))).otherwise(F.array(F.lit(-1)))
-    split = split.withColumn("j", F.explode(steps))
-    one = F.expr(f"substring(text, j + 1, {length})")
-    split = split.select(
-        F.pmod(F.when(F.col("j") < 0, F.hash("anchor")).otherwise(F.hash("anchor", one)), F.lit(buckets)).alias("bucket"),
-        "doc_id",
-        F.when(F.col("j") < 0, F.col("loc")).otherwise(F.col("loc") - count + 1 + F.shiftleft(F.col("j").cast("long"), 8)).alias("loc"),
-        F.when(F.col("j") < 0, F.col("text")).otherwise(one).alias("text"),
-    )
+    pieces = cut(with_text.mapInArrow(extract, f"hot boolean, bucket long, doc_id {id_type}, loc long, text binary"))
+    del distinct, wanted, with_text, t
+    release(docs.sparkSession)
     schema = f"doc_id {id_type}, row long, start long, end long"
-    firsts = split.groupBy("bucket").applyInArrow(_spans_of_bucket(length), schema)
-    return copies.unionByName(firsts)
+    split = pieces.where(~F.col("hot")).drop("hot")
+    found = copies.unionByName(split.groupBy("bucket").applyInArrow(_spans_of_bucket(length), schema))
+    # An anchor in very many contexts would fill a bucket: equal windows of it are folded like regions.
+    windows = pieces.where("hot").select("text", "doc_id", "loc")
+    same = windows.groupBy("text").agg(F.min(F.struct("doc_id", "loc")).alias("first"), F.count(F.lit(1)).alias("copies"))
+    same = cut(same.where(F.col("copies") > 1).select(F.col("text").alias("x"), "first"))
+    later = windows.join(same, F.col("text") == F.col("x")).where(
+        ~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("loc") == F.col("first.loc")))
+    ).select("doc_id", F.shiftrightunsigned("loc", 44).alias("row"), start.alias("start"), (start + length).alias("end"))
+    return found.unionByName(later)
 
 
 def texts_of(docs: DataFrame) -> DataFrame:
@@ -277,10 +306,11 @@ def dedup_substrings(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     document and get the same result.  Strings are judged on the input.  Null is empty.
 
     Windows are grouped by an anchor that their content fixes; only anchors that occur twice
-    go on.  Equal regions are folded to their first place before any text moves.  The first
-    ones of each bucket of anchors are cut into shards of bounded size; each shard gets
-    its transform, and the merge finds the repeated intervals.  Anchors with very many different
-    regions are split by window.  Buckets grow in number, not in size.
+    go on.  Equal regions are folded to their first place, and regions without another of their
+    anchor are settled, before any text moves.  The rest of each bucket of anchors is cut into
+    shards of bounded size; each shard gets
+    its transform, and the merge finds the repeated intervals.  Windows of anchors with very many
+    different regions are folded by their content instead.  Buckets grow in number, not in size.
     """
     spans = repeated_spans(docs, length).groupBy(F.col("doc_id").alias("i"), F.col("row").alias("w")).agg(
         F.collect_list(F.struct("start", "end")).alias("spans")
