@@ -51,6 +51,28 @@ def merge_seek(fact: DataFrame, dim: DataFrame, on: tuple[str, str], limit: int
     return merge_sorted(fact, dim, [on])
 
 
+def hot_keys(fact: DataFrame, key: str, share: float = 0.01) -> DataFrame:
+    """Keys with more than a share of all rows; there are at most 1 / share of them."""
+    counts = fact.groupBy(F.col(key).alias("_gw_hot")).agg(F.count(F.lit(1)).alias("_gw_n"))
+    total = counts.agg(F.sum("_gw_n").alias("_gw_total"))
+    return counts.join(F.broadcast(total), F.col("_gw_n") > share * F.col("_gw_total")).select("_gw_hot")
+
+
+def salted_join(fact: DataFrame, dim: DataFrame, on: tuple[str, str], salts: int = 16, share: float = 0.01) -> DataFrame:
+    """Inner join that spreads frequent keys: their fact rows over salts, their dimension rows to each salt.
+
+    The salt is a hash of the row, so a repeated task deals rows out alike.  Bucketed inputs of a
+    map-side merge cannot be split at run time; this is the way for them.
+    """
+    hot = F.broadcast(hot_keys(fact, on[0], share))
+    f = fact.join(hot, F.col(on[0]) == F.col("_gw_hot"), "left")
+    f = f.withColumn("_gw_salt", F.when(F.col("_gw_hot").isNull(), 0).otherwise(F.pmod(F.xxhash64(*fact.columns), F.lit(salts)).cast("int"))).drop("_gw_hot")
+    d = dim.join(hot, F.col(on[1]) == F.col("_gw_hot"), "left")
+    every = F.when(F.col("_gw_hot").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.lit(salts - 1)))
+    d = d.withColumn("_gw_part", F.explode(every)).drop("_gw_hot")
+    return f.hint("merge").join(d, (F.col(on[0]) == F.col(on[1])) & (F.col("_gw_salt") == F.col("_gw_part"))).drop("_gw_salt", "_gw_part")
+
+
 def semi_distinct(probe: DataFrame, keyed: DataFrame, on: tuple[str, str], explicit: bool = True) -> DataFrame:
     """Rows of ``probe`` whose key occurs in ``keyed``: by its distinct keys, or as a semi join."""
     if not explicit:

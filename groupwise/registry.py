@@ -12,12 +12,12 @@ from .streaming import streams
 _NAMES = """
 q1_pricing q1_classic q3_top_orders q3_sequential q4_priority q4_residual q4_sequential q9_profit_plan_chain q9_profit_plan_star
 q9_profit_auto q9_profit_sequential layout_row layout_cell layout_keyed_columns docs_late_text docs_label_join
-join_repartition join_replicate join_map_merge join_merge_seek join_semi_distinct join_anti join_left_outer join_full_outer
+join_repartition join_replicate join_map_merge join_merge_seek join_salted join_semi_distinct join_anti join_left_outer join_full_outer
 join_range join_asof join_interval star_join_stream star_join_late star_join_union star_filtered_dims chain3 chain4_stream
 chain4_late chain5_subchains bushy4 bushy4_right_deep replicated_multiway block_get block_fetch block_seek block_seek_range
 block_roundtrip block_packed_roundtrip block_index_counts rle_roundtrip bitvector_counts base_group_scan link_group_scan
 range_group_scan delta_read delta_compacted sorted_group_by cost_equation_table choose_grid agg_rollup agg_cube
-agg_grouping_sets agg_distinct agg_approx_distinct agg_percentile win_rank win_running_sum win_lag win_ntile topk_per_group
+agg_grouping_sets agg_distinct agg_approx_distinct agg_two_phase agg_percentile win_rank win_running_sum win_lag win_ntile topk_per_group
 sort_limit set_union set_intersect set_except fn_string fn_date fn_math fn_array fn_map fn_json stream_join
 stream_static_join stream_delta_group stream_stateful udf_scalar udaf_weighted udtf_blocks
 """.split()
@@ -164,6 +164,8 @@ ORACLE: dict[str, str] = {
     "docs_late_text": "select doc_id, length(text)::bigint as len, md5(text) as digest from documents where lang = 'en' and source = 'src3' and n_chars < 1500",
     "docs_label_join": "select source, count(*) as n, sum(n_chars)::bigint as chars from documents join labels using (doc_id) where quality = 1 and toxic = 0 group by 1",
     **{f"join_{n}": _SEGMENT for n in ("repartition", "replicate", "map_merge", "merge_seek")},
+    "join_salted": f"""select p_brand as brand, count(*) as n, {_QTY} as qty
+from (select case when l_linenumber % 2 = 0 then 0 else l_partkey end as k, l_quantity from lineitem) l join part on k = p_partkey group by 1""",
     "join_semi_distinct": "select o_orderkey as orderkey from orders where o_orderkey in (select l_orderkey from lineitem)",
     "join_anti": "select o_orderkey as orderkey from orders where o_orderkey not in (select l_orderkey from lineitem)",
     "join_left_outer": "select o_orderkey as orderkey, count(l_orderkey) as n from orders left join lineitem on l_orderkey = o_orderkey group by 1",
@@ -199,6 +201,7 @@ ceil(count(*) / 1024)::bigint as blocks, count(*)::bigint as n from orders""",
     "agg_cube": _sums("cube (l_returnflag, l_linestatus)"),
     "agg_grouping_sets": _sums("grouping sets ((l_returnflag), (l_linestatus))"),
     "agg_distinct": "select l_returnflag as flag, count(distinct l_suppkey) as value from lineitem group by 1",
+    "agg_two_phase": "select l_returnflag as flag, count(distinct l_partkey) as parts, count(*) as n from lineitem group by 1",
     "agg_percentile": "select l_returnflag as flag, round(quantile_cont(l_quantity, 0.5), 4) as value from lineitem group by 1",
     "win_rank": _win(f"rank() {_WIN})"),
     "win_running_sum": _win(_d(f"sum(o_totalprice::decimal(12,2)) {_WIN} rows unbounded preceding)")),

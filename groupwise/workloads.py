@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import encodings, udfs
-from .operators import blocks, joins, layouts, materialize, multiway
+from .operators import aggregates, blocks, joins, layouts, materialize, multiway
 from .operators.groups import Store
 from .operators.multiway import Dim
 from .plans import cost, graph
@@ -361,6 +361,16 @@ def join_merge_seek(spark, sf_dir):
     return _segment_end(joins.merge_seek(*_oc_groups(spark, sf_dir), ("o_custkey", "c_custkey")))
 
 
+def join_salted(spark, sf_dir):
+    """Half of the lines on one part."""
+    configure(spark)
+    l = load(spark, sf_dir, "lineitem").select(
+        F.when(F.col("l_linenumber") % 2 == 0, F.lit(0)).otherwise(F.col("l_partkey")).alias("k"), "l_quantity", "l_orderkey"
+    )
+    d = joins.salted_join(l, load(spark, sf_dir, "part").select("p_partkey", "p_brand"), ("k", "p_partkey"))
+    return d.groupBy(F.col("p_brand").alias("brand")).agg(F.count(F.lit(1)).alias("n"), _dec(F.sum(money("l_quantity"))).alias("qty"))
+
+
 def join_semi_distinct(spark, sf_dir):
     st = store(spark, sf_dir)
     return joins.semi_distinct(st.base("orders"), st.base("lineitem"), ("o_orderkey", "l_orderkey")).select(F.col("o_orderkey").alias("orderkey"))
@@ -624,8 +634,9 @@ def delta_compacted(spark, sf_dir):
 
 def sorted_group_by(spark, sf_dir):
     """Grouping by the order of a group moves no rows."""
-    o = store(spark, sf_dir).ordered("orders", "o_custkey", ("o_totalprice",))
-    return o.groupBy(F.col("o_custkey").alias("custkey")).agg(F.count(F.lit(1)).alias("n"), _dec(F.sum(money("o_totalprice"))).alias("total"))
+    sums = [F.count(F.lit(1)).alias("n"), _dec(F.sum(money("o_totalprice"))).alias("total")]
+    d = aggregates.sorted_group_by(store(spark, sf_dir), "orders", "o_custkey", sums, ("o_totalprice",))
+    return d.withColumnRenamed("o_custkey", "custkey")
 
 
 # ---- the cost model ----------------------------------------------------------------------------
@@ -689,6 +700,16 @@ def agg_approx_distinct(spark, sf_dir):
     return _l(spark, sf_dir).groupBy(F.col("l_returnflag").alias("flag")).agg(F.approx_count_distinct("l_partkey", 0.02).alias("value"))
 
 
+def agg_two_phase(spark, sf_dir):
+    """Distinct parts of each flag, gathered by shares of a flag's rows first."""
+    l = _l(spark, sf_dir).select(F.col("l_returnflag").alias("flag"), "l_partkey", "l_orderkey")
+    d = aggregates.two_phase(
+        l, ["flag"], [F.collect_set("l_partkey").alias("s"), F.count(F.lit(1)).alias("c")],
+        [F.size(F.array_distinct(F.flatten(F.collect_list("s")))).cast("bigint").alias("parts"), F.sum("c").alias("n")],
+    )
+    return d
+
+
 def agg_percentile(spark, sf_dir):
     return _l(spark, sf_dir).groupBy(F.col("l_returnflag").alias("flag")).agg(F.round(F.expr("percentile(l_quantity, 0.5)"), 4).alias("value"))
 
