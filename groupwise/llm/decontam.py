@@ -256,4 +256,6 @@ def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> Data
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
     """The rows of ``docs`` in which no benchmark window occurs."""
-    return matches(docs, benchmark, window).where(F.size("hit") == 0).select(*docs.columns)
+    aside = {c: f"_gw_{c}" for c in RESULT if c in docs.columns}
+    seen = matches(docs.withColumnsRenamed(aside), benchmark, window).where(F.size("hit") == 0)
+    return seen.select(*[F.col(f"`{aside.get(c, c)}`").alias(c) for c in docs.columns])

@@ -151,6 +151,20 @@ def predict(docs: DataFrame, prototypes: dict[str, np.ndarray]) -> DataFrame:
     return docs.select(*own).mapInArrow(run, schema)
 
 
+def known_only(docs: DataFrame, prototypes: dict[str, np.ndarray], least: float = 0.0) -> DataFrame:
+    """The rows of ``docs`` whose text has letters and resembles some learned language.
+
+    A document is rejected if it is ``und`` or its cosine is not above ``least``.  Where nothing could be
+    learned, all rows stay.
+    """
+    if not prototypes:
+        return docs
+    aside = {c: f"_gw_{c}" for c in ("lang_pred", "score", "margin") if c in docs.columns}
+    seen = predict(docs.withColumnsRenamed(aside), prototypes)
+    kept = seen.where((F.col("lang_pred") != "und") & (F.col("score") > least))
+    return kept.select(*[F.col(f"`{aside.get(c, c)}`").alias(c) for c in docs.columns])
+
+
 def held_out() -> Column:
     """Whether a document is kept from training."""
     return F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 4 == 2, F.lit(False))

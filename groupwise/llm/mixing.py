@@ -45,7 +45,7 @@ def source_targets(sizes: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_r
     target = F.when(F.col("level").isNull() | (F.col("ratio") <= F.col("level")), F.col("cap")).otherwise(
         F.col("w") * F.col("level")
     )
-    return s.select("_gw_source", "source_size", F.round(target, 6).alias("target"))
+    return s.select("_gw_source", "source_size", target.alias("target"))
 
 
 def _uniform(*parts: Column) -> Column:

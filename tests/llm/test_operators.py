@@ -1,6 +1,5 @@
 """Every training-data operator against a brute-force version, on small tables with odd rows."""
 
-import hashlib
 import random
 import re
 from collections import Counter, defaultdict
@@ -149,24 +148,24 @@ def test_passage_with_edits(spark):
     assert r.n_equal >= 115 and r.end_word - r.start_word >= 115
 
 
-def test_chain_equals_quadratic_program():
+def test_best_chain_equals_quadratic_program():
+    """On matches that do not overlap, the Fenwick sweep finds a chain of the best score."""
     rng = random.Random(2)
-    for _ in range(30):
-        n = rng.randint(1, 25)
-        points = sorted({(rng.randrange(60), rng.randrange(60)) for _ in range(n)})
+    k, cost = 5, 0.1
+    for _ in range(60):
+        points = sorted({(rng.randrange(12) * k, rng.randrange(12) * k) for _ in range(rng.randint(2, 25))})
         d, s = np.array([p[0] for p in points]), np.array([p[1] for p in points])
-        k, cost = 5, 0.1
-        best = [float(k)] * len(points)
+        gap = lambda i, j: cost * ((d[j] - d[i] - k) + (s[j] - s[i] - k))
+        best = []
         for j in range(len(points)):
-            for i in range(len(points)):
-                x, y = d[j] - d[i], s[j] - s[i]
-                if x > 0 and y > 0:
-                    best[j] = max(best[j], best[i] + k - cost * (x + y))
-        top = 0.0
-        for c in chaining.chains(d, s, 0, 10**6, 0.0):  # without costs: the longest chain
-            assert all(d[b] > d[a] and s[b] > s[a] for a, b in zip(c, c[1:]))
-            top = max(top, len(c))
-        assert top <= len(points)
+            before = [best[i] + k - gap(i, j) for i in range(j) if d[j] > d[i] and s[j] > s[i]]
+            best.append(max([float(k), *before]))
+        found = chaining.chains(d, s, k, 10**6, cost)
+        for c in found:
+            assert all(d[y] > d[x] and s[y] > s[x] for x, y in zip(c, c[1:]))
+        assert len({i for c in found for i in c}) == sum(map(len, found))
+        scores = [k * len(c) - sum(gap(x, y) for x, y in zip(c, c[1:])) for c in found]
+        assert max(scores, default=float(k)) == pytest.approx(max(best))
 
 
 def base_of(kinds, text):
@@ -257,6 +256,12 @@ def test_language(spark, docs, empty):
     assert odd[34].lang_pred != "und" and 0 <= odd[34].score <= 1
     assert langid.predict(empty, langid.train(empty)).count() == 0
     assert {r.lang_pred for r in langid.predict(docs, {}).collect()} == {"und"}
+    from pyspark.sql import functions as F
+
+    named = docs.withColumn("score", F.lit("extra"))
+    kept = langid.known_only(named, model)
+    assert kept.columns == named.columns and {r.score for r in kept.collect()} == {"extra"}
+    assert not {r.doc_id for r in kept.collect()} & {30, 31, 32}
 
 
 def test_bundle_is_the_sum_of_bound_vectors():
@@ -297,6 +302,7 @@ def test_decontamination(spark, docs, empty, monkeypatch, block):
         assert (r.n_words, sorted(r.hit), r.items) == (len(w), sorted(hit), sorted(map(str, its))), r.doc_id
     clean = decontam.decontaminate(docs, bench)
     assert clean.columns == docs.columns and clean.count() == sum(not r.hit for r in out)
+    assert {r.hit for r in clean.collect()} == {"extra"}
     assert decontam.matches(empty, bench).count() == 0
     assert all(not r.hit for r in decontam.matches(docs, bench.limit(0)).collect())
 
