@@ -14,9 +14,7 @@ from groupwise.llm.common import shared_folder, table
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops documents without letters, and those that resemble no learned language at all."""
     prototypes = langid.train(docs.where(~langid.held_out()))
-    seen = langid.predict(docs, prototypes)
-    known = (F.col("lang_pred") != "und") & (F.col("score") > 0) if prototypes else F.lit(True)
-    return seen.where(known).select(*docs.columns)
+    return langid.known_only(docs, prototypes)
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
