@@ -135,6 +135,15 @@ def test_passages(docs, empty):
     assert chaining.passages(empty).count() == 0
 
 
+def test_passages_of_texts_that_repeat_themselves(spark):
+    """Runs of one word longer than any gap, copied into another document."""
+    runs = " ".join(" ".join([word] * 64) for word in ("alpha", "beta", "gamma"))
+    rng = random.Random(6)
+    df = spark.createDataFrame([(1, runs), (2, runs), (3, prose(100, rng) + " " + runs)], "doc_id long, text string")
+    found = {r.doc_id: r for r in chaining.passages(df).collect()}
+    assert set(found) == {2, 3} and all(r.n_equal >= 180 for r in found.values())
+
+
 def test_passage_with_edits(spark):
     rng = random.Random(11)
     words = prose(120, rng).split()
