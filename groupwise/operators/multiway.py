@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..sources.tables import SPECS
 from .blocks import fetch
 from .groups import Store
-from .joins import merge_sorted
+from .joins import merge_sorted, replicate_join
 
 
 @dataclass
@@ -35,7 +35,7 @@ def _side(store: Store, fact: str, dim: Dim, key: tuple[str, ...]) -> DataFrame:
         d = d.where(dim.where)
     joined = merge_sorted(link, d, [(dim.fk, SPECS[dim.table].pk[0])])
     for small, own, other in dim.with_small:
-        joined = joined.join(F.broadcast(small), F.col(own) == F.col(other))
+        joined = replicate_join(joined, small, [(own, other)])
     return joined.select(*key, *[c for c in dim.columns if c not in key])
 
 

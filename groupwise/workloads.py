@@ -232,7 +232,7 @@ def _q9_chain(spark, sf_dir) -> DataFrame:
     p = st.base("part").where(F.col("p_name").contains(COLOUR)).select("p_partkey")
     psp = joins.merge_sorted(st.base("partsupp").select("ps_partkey", "ps_suppkey", "ps_supplycost"), p, [("ps_partkey", "p_partkey")])
     pss = joins.merge_sorted(st.ordered("partsupp", "ps_suppkey").select("ps_partkey", "ps_suppkey"), st.base("supplier").select("s_suppkey", "s_nationkey"), [("ps_suppkey", "s_suppkey")])
-    pss = pss.join(F.broadcast(st.base("nation").select("n_nationkey", "n_name")), F.col("s_nationkey") == F.col("n_nationkey")).select("ps_partkey", "ps_suppkey", "n_name")
+    pss = joins.replicate_join(pss, st.base("nation").select("n_nationkey", "n_name"), [("s_nationkey", "n_nationkey")]).select("ps_partkey", "ps_suppkey", "n_name")
     ps = psp.drop("p_partkey").hint("merge").join(pss, ["ps_partkey", "ps_suppkey"])
     return ps.hint("merge").join(lo, (F.col("ps_partkey") == F.col("l_partkey")) & (F.col("ps_suppkey") == F.col("l_suppkey")))
 
@@ -254,7 +254,7 @@ def q9_profit_plan_star(spark, sf_dir):
     lp = joins.merge_sorted(lp, ps, [("l_partkey", "ps_partkey"), ("l_suppkey", "ps_suppkey")]).select(*key, "ps_supplycost")
     ls = st.ordered("lineitem", "l_suppkey").select(*key, "l_suppkey")
     ls = joins.merge_sorted(ls, st.base("supplier").select("s_suppkey", "s_nationkey"), [("l_suppkey", "s_suppkey")])
-    ls = ls.join(F.broadcast(st.base("nation")), F.col("s_nationkey") == F.col("n_nationkey")).select(*key, "n_name")
+    ls = joins.replicate_join(ls, st.base("nation"), [("s_nationkey", "n_nationkey")]).select(*key, "n_name")
     return _q9_end(lo.hint("merge").join(lp, key).hint("merge").join(ls, key))
 
 
