@@ -3,8 +3,11 @@
 from __future__ import annotations
 
 import re
+import tempfile
 import time
+import zipfile
 from dataclasses import dataclass
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -35,6 +38,26 @@ def build(cores: int | str = "*", **conf: str) -> SparkSession:
     return b.getOrCreate()
 
 
+_shipped: set[str] = set()
+
+
+def ship(spark: SparkSession) -> None:
+    """Send this package to the executors, once per application.
+
+    Python functions of an operator name its modules, which a worker may not find on its own path.
+    """
+    sc = spark.sparkContext
+    if sc.applicationId in _shipped:
+        return
+    home = Path(__file__).resolve().parent
+    target = Path(tempfile.mkdtemp(prefix="groupwise-")).resolve() / f"{home.name}.zip"
+    with zipfile.ZipFile(target, "w", zipfile.ZIP_DEFLATED) as z:
+        for f in sorted(home.rglob("*.py")):
+            z.write(f, f.relative_to(home.parent))
+    sc.addPyFile(str(target))
+    _shipped.add(sc.applicationId)
+
+
 def shared_folder(spark: SparkSession) -> str:
     """A folder that the driver and all executors reach: next to the checkpoints."""
     named = spark.conf.get("spark.groupwise.home", None)
