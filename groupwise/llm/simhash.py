@@ -107,7 +107,9 @@ def ring_links(fps: DataFrame, distance: int = 3, segments: int = 16) -> DataFra
         low = (run * width + 1) // 2
         for half, part in enumerate((rest.bitwiseAND((1 << low) - 1), F.shiftrightunsigned(rest, low))):
             keys.append(F.struct(F.lit(2 * at + half).cast("short").alias("t"), exact.alias("e"), part.alias("p")))
-    rows = fps.select("fp", F.explode(F.array(*keys)).alias("k")).select(
+    # A narrow table lies in few files, and each value makes many rows: deal the values out first.
+    parts = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = fps.repartition(parts, "fp").select("fp", F.explode(F.array(*keys)).alias("k")).select(
         "fp", F.col("k.t").alias("t"), F.xxhash64("k.t", "k.e", "k.p").alias("key")
     )
     other = rows.select(F.col("fp").alias("v"), "key", F.col("t").alias("t2"))

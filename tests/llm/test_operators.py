@@ -104,6 +104,17 @@ def test_substring_dedup_in_parts(docs, monkeypatch):
     assert {(r.doc_id, r.n_removed, r.n_spans) for r in bwtdedup.dedup_substrings(docs).collect()} == want
 
 
+def test_very_long_texts(spark):
+    """Texts of more than one pass: copies across the bounds of passes are found whole."""
+    rng = random.Random(1)
+    long = prose(210_000, rng)
+    assert len(long) > bwtdedup.PASS
+    data = [(1, long), (2, prose(50, rng) + long[1_046_000:1_051_000] + prose(40, rng)), (3, long[500_000:1_200_000])]
+    df = spark.createDataFrame(data, "doc_id long, text string")
+    out = {r.doc_id: (r.n_removed, r.n_spans) for r in bwtdedup.dedup_substrings(df).collect()}
+    assert out == {1: (0, 0), 2: (5000, 1), 3: (700_000, 1)}
+
+
 def test_merged_intervals_equal_sorted_ones():
     rng = np.random.default_rng(5)
     shards = []
