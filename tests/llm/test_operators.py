@@ -188,6 +188,45 @@ def test_best_chain_equals_quadratic_program():
         assert max(scores, default=float(k)) == pytest.approx(max(best))
 
 
+def test_chains_behind_a_long_gap():
+    """A second passage of a pair is chained at the default gap, whatever lies before it."""
+    k = 5
+    first, second = list(range(0, 296, 4)), list(range(400, 446, 4))
+    for shift in (0, 90):  # the same distance on both sides, and an insertion
+        d = np.array(first + second)
+        s = np.array(first + [x + shift for x in second])
+        found = sorted(chaining.chains(d, s, k))
+        assert [len(c) for c in found] == [len(first), len(second)]
+
+
+def test_chains_equal_quadratic_program_with_gaps():
+    """Overlapping matches and a small gap limit: every best score is that of all predecessors."""
+    rng = random.Random(8)
+    k, gap, cost = 4, 6, 0.1
+    for _ in range(200):
+        points = sorted({(rng.randrange(30), rng.randrange(30)) for _ in range(rng.randint(2, 90))})
+        points = sorted({(x + i, y + i) for x, y in points[::3] for i in range(rng.randint(1, 4))} | set(points))
+        best = []
+        for j, (x, y) in enumerate(points):
+            before = []
+            for i in range(j):
+                a, b = x - points[i][0], y - points[i][1]
+                if 0 < a <= gap + k and 0 < b <= gap + k:
+                    before.append(best[i] + min(k, a, b) - cost * (max(0, a - k) + max(0, b - k)))
+            best.append(max([float(k), *before]))
+        found = chaining.chains(np.array([p[0] for p in points]), np.array([p[1] for p in points]), k, gap, cost)
+        if max(best) > k:
+            top = 0.0
+            for c in found:
+                v = float(k)
+                for p, q in zip(c, c[1:]):
+                    a, b = points[q][0] - points[p][0], points[q][1] - points[p][1]
+                    assert 0 < a <= gap + k and 0 < b <= gap + k
+                    v += min(k, a, b) - cost * (max(0, a - k) + max(0, b - k))
+                top = max(top, v)
+            assert top == pytest.approx(max(best))
+
+
 def base_of(kinds, text):
     out = []
     for kind, pattern, ok in kinds:
