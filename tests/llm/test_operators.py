@@ -168,6 +168,19 @@ def test_passage_with_edits(spark):
     assert r.n_equal >= 115 and r.end_word - r.start_word >= 115
 
 
+def test_passages_with_an_edit_in_every_fifth_word(spark):
+    """The lowest identity that counts, with edits as close to each other as they can be."""
+    rng = random.Random(12)
+    data = []
+    for i in range(10):
+        words = prose(50, rng).split()
+        edited = [f"edit{i}x{j}" if j % 5 == 4 else w for j, w in enumerate(words)]
+        data += [(i, f"{prose(60, rng)} {' '.join(words)} {prose(60, rng)}"), (100 + i, f"{prose(60, rng)} {' '.join(edited)} {prose(60, rng)}")]
+    df = spark.createDataFrame(data, "doc_id long, text string")
+    found = {(r.doc_id, r.source_doc_id) for r in chaining.passages(df).collect()}
+    assert found == {(100 + i, i) for i in range(10)}
+
+
 def test_best_chain_equals_quadratic_program():
     """On matches that do not overlap, the Fenwick sweep finds a chain of the best score."""
     rng = random.Random(2)
