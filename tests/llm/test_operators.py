@@ -181,6 +181,20 @@ def test_passages_with_an_edit_in_every_fifth_word(spark):
     assert found == {(100 + i, i) for i in range(10)}
 
 
+def test_passage_that_a_later_document_holds_twice(spark):
+    """Each copy is found, also where phrases of it stand earlier in the document."""
+    rng = random.Random(13)
+    p = prose(60, rng)
+    words = p.split()
+    quotes = " . ".join(" ".join(words[i : i + 8]) + " " + prose(45, rng) for i in range(0, 60, 6))
+    data = [(1, f"{prose(30, rng)} {p} {prose(30, rng)}"), (2, f"{prose(50, rng)} {p} {prose(70, rng)} {p} {prose(20, rng)}"),
+            (3, f"{quotes} {p} {prose(20, rng)}")]
+    df = spark.createDataFrame(data, "doc_id long, text string")
+    found = [(r.doc_id, r.start_word, r.end_word) for r in chaining.passages(df).where("source_doc_id = 1").collect()]
+    near = lambda doc, at: any(i == doc and abs(a - at) <= 2 and abs(e - at - 60) <= 2 for i, a, e in found)
+    assert near(2, 50) and near(2, 180) and near(3, len(quotes.replace(" . ", " ").split()))
+
+
 def test_best_chain_equals_quadratic_program():
     """On matches that do not overlap, the Fenwick sweep finds a chain of the best score."""
     rng = random.Random(2)
