@@ -195,6 +195,17 @@ def test_passage_that_a_later_document_holds_twice(spark):
     assert near(2, 50) and near(2, 180) and near(3, len(quotes.replace(" . ", " ").split()))
 
 
+def test_passage_whose_seeds_first_stand_elsewhere(spark):
+    """Unrelated earlier documents own all shingles of a passage piecemeal."""
+    rng = random.Random(14)
+    words = prose(60, rng).split()
+    data = [(i, f"{prose(30, rng)} {' '.join(words[i : i + 8])} {prose(30, rng)}") for i in range(0, 56, 3)]
+    data += [(100, f"{prose(50, rng)} {' '.join(words)} {prose(20, rng)}"), (200, f"{prose(20, rng)} {' '.join(words)} {prose(50, rng)}")]
+    df = spark.createDataFrame(data, "doc_id long, text string")
+    (r,) = chaining.passages(df).collect()
+    assert (r.doc_id, r.source_doc_id) == (200, 100) and r.n_equal >= 55
+
+
 def test_best_chain_equals_quadratic_program():
     """On matches that do not overlap, the Fenwick sweep finds a chain of the best score."""
     rng = random.Random(2)
