@@ -37,13 +37,11 @@ def base_spans(text: Column) -> Column:
 def _pairs(value: Column) -> Column:
     """Codes of the neighbouring characters of a value, its ends included."""
     n = len(ALPHABET)
-    padded = F.concat(F.lit(" "), value, F.lit(" "))
-
-    def place(i: Column) -> Column:
-        return F.greatest(F.instr(F.lit(ALPHABET), F.substr(padded, i, F.lit(1))) - 1, F.lit(0))
-
-    return F.transform(
-        F.sequence(F.lit(1), F.char_length(padded) - 1), lambda i: (place(i) * n + place(i + 1)).cast("int")
+    chars = F.split(F.concat(F.lit(" "), value, F.lit(" ")), "", -1)  # split once: a run can be long
+    places = F.transform(F.filter(chars, lambda c: c != ""), lambda c: F.greatest(F.instr(F.lit(ALPHABET), c) - 1, F.lit(0)))
+    pairs = F.char_length(value) + 1
+    return F.zip_with(
+        F.slice(places, F.lit(1), pairs), F.slice(places, F.lit(2), pairs), lambda a, b: (a * n + b).cast("int")
     )
 
 
@@ -89,16 +87,15 @@ def llr(value: Column, model: list[float]) -> Column:
     return total / (F.char_length(value) + 1)
 
 
-def scan(docs: DataFrame, threshold: float = 0.5, min_length: int = 20, max_length: int = 512) -> DataFrame:
+def scan(docs: DataFrame, threshold: float = 0.5, min_length: int = 20) -> DataFrame:
     """Secrets in every whole text: doc_id, _gw_row, base and found spans.
 
     ``base`` are the fixed formats.  ``found`` are other runs of key characters of at least
     ``min_length``, with a digit and a letter, whose mean log-likelihood ratio reaches
     ``threshold``.  Training samples are taken from the corpus itself: the values of the base
     spans are labelled random, and long runs of letters only are labelled ordinary; each
-    different value counts once.  Without samples of both kinds nothing is found.  A run is scored
-    by all its characters up to ``max_length``; longer ones (encoded files, not keys) are not
-    secrets.  Null and empty texts have no spans; repeated rows are scanned alike.
+    different value counts once.  Without samples of both kinds nothing is found.  A run of any length is
+    scored by all its characters.  Null and empty texts have no spans; repeated rows are scanned alike.
     """
     rows = cut(candidates(docs, min_length))
     positive = rows.select(F.explode("base").alias("s")).select(
@@ -107,11 +104,8 @@ def scan(docs: DataFrame, threshold: float = 0.5, min_length: int = 20, max_leng
     negative = rows.select(F.explode("cand").alias("s")).where(F.col("s.value").rlike("^[A-Za-z_-]+$")).select(
         F.col("s.value").alias("value"), F.lit(False).alias("random")
     )
-    samples = positive.unionByName(negative).where(F.char_length("value") <= max_length).distinct()
+    samples = positive.unionByName(negative).distinct()
     model = train(samples)
-    good = F.filter(
-        "cand",
-        lambda s: (F.char_length(s["value"]) <= max_length) & s["value"].rlike("[0-9]") & s["value"].rlike("[A-Za-z]"),
-    )
+    good = F.filter("cand", lambda s: s["value"].rlike("[0-9]") & s["value"].rlike("[A-Za-z]"))
     found = F.filter(good, lambda s: llr(s["value"], model) >= threshold) if any(model) else F.slice(good, 1, 0)
     return rows.select("doc_id", "_gw_row", "base", found.alias("found"))

@@ -338,6 +338,20 @@ def test_markov_separates_random_strings(spark):
     assert sum(map(len, got.values())) == 1
 
 
+def test_markov_scores_runs_of_every_length(spark):
+    """A private key on one line, and an ordinary run as long."""
+    rng = random.Random(10)
+    chars = secrets.ALPHABET[1:-3]
+    key = lambda n: "".join(rng.choice(chars) for _ in range(n))
+    name = lambda n: "_".join(rng.choice(["user", "account", "value", "table", "connection", "string", "length"]) for _ in range(n))
+    texts = [f"password={key(30)} and {name(5)} {name(5)}" for _ in range(150)]
+    long = [f"see {key(n)} here" for n in (512, 513, 1600, 100_000)] + [f"call {name(n)}_2 now" for n in (100, 20_000)]
+    df = spark.createDataFrame(list(enumerate(texts + long)), "doc_id long, text string")
+    got = {r.doc_id: r.found for r in secrets.scan(df).collect()}
+    assert [len(got[i]) for i in range(150, 156)] == [1, 1, 1, 1, 0, 0]
+    assert [(s.start, s.end) for s in got[152]] == [(4, 1604)]
+
+
 def test_language(spark, docs, empty):
     rng = random.Random(4)
     parts = {"en": ["the", "and", "ing", "tion", "with"], "de": ["der", "und", "ung", "schaft", "mit"], "fr": ["les", "eau", "ment", "dans", "que"]}
