@@ -17,8 +17,14 @@ EMAIL = r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Z
 IP = r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}"
 CARD = r"[0-9]++(?:[\x20-][0-9]++)*+"
 PHONE = r"\+[0-9][\x20().0-9-]+[0-9]"
-#: Tokens that could be identifiers: they hold a digit.
-TOKEN = r"(?<![^\x20\x09-\x0D])[^\x20\x09-\x0D0-9]*+[0-9][^\x20\x09-\x0D]*+"
+#: A number of a value in groups, and how many of them a value can have: the digits of the longest card.
+_NUMBER, GROUPS = r"[+(]*+[0-9][0-9().+/-]*+", 19
+#: What could hold identifiers: runs of numbers, and tokens with a digit or an at sign.  Every base
+#: span has one of the two, and an instance has the shape of a seed, so no other token can be one.
+UNIT = (
+    r"(?<![^\x20\x09-\x0D])(?:(?:%s\x20){1,%d}%s[,;:!?]*+(?![^\x20\x09-\x0D])|[^\x20\x09-\x0D0-9@]*+[0-9@][^\x20\x09-\x0D]*+)"
+    % (_NUMBER, GROUPS - 1, _NUMBER)
+)
 
 
 def _digits(value: Column) -> Column:
@@ -63,36 +69,74 @@ def _shape(token: Column) -> Column:
     return F.regexp_replace(F.regexp_replace(token, r"\p{L}+", "a"), "[0-9]+", "9")
 
 
-def scan(docs: DataFrame, rounds: int = 3, min_support: int = 5, min_precision: float = 0.8, threshold: float = 0.9, min_digits: int = 5) -> DataFrame:
+def _units(text: Column) -> Column:
+    """Matches of UNIT: start, tokens, and the word before."""
+    pieces = F.split(F.regexp_replace(F.translate(text, spans.MARK, spans.OTHER), UNIT, f"{spans.MARK}$0{spans.MARK}"), spans.MARK, -1)
+    none = F.expr("cast(array() as array<struct<start:int,before:string,tokens:array<string>>>)")
+    zero = F.struct(F.lit(0).alias("i"), F.lit(0).alias("at"), F.lit("").alias("word"), none.alias("out"))
+
+    def step(acc: Column, piece: Column) -> Column:
+        unit = F.struct(acc["at"].alias("start"), acc["word"].alias("before"), F.split(piece, " ", -1).alias("tokens"))
+        out = F.when(acc["i"] % 2 == 1, F.concat(acc["out"], F.array(unit))).otherwise(acc["out"])
+        last = F.substring_index(F.rtrim(F.translate(piece, "\t\n\x0b\x0c\r", "     ")), " ", -1)
+        return F.struct(
+            (acc["i"] + 1).alias("i"), (acc["at"] + F.char_length(piece)).alias("at"),
+            F.when(last == "", acc["word"]).otherwise(last).alias("word"), out.alias("out"),
+        )
+
+    return F.when(text.rlike("[0-9@]"), F.aggregate(pieces, zero, step, lambda a: a["out"])).otherwise(none)
+
+
+def _occurrences(units: Column, base: Column) -> Column:
+    """Every run of tokens within each unit: a seed if a base span needs just these tokens.
+
+    Runs that cut or outgrow a base span are left out.
+    """
+
+    def runs(u: Column) -> Column:
+        tokens, n = u["tokens"], F.size(u["tokens"])
+
+        def run(i: Column, j: Column) -> Column:
+            ahead = F.array_join(F.slice(tokens, F.lit(1), i), " ")
+            value = F.array_join(F.slice(tokens, i + 1, j - i + 1), " ")
+            start = u["start"] + F.char_length(ahead) + F.when(i > 0, 1).otherwise(0)
+            return F.struct(
+                start.alias("start"), (start + F.char_length(value)).alias("end"), value.alias("value"),
+                F.when(i > 0, F.get(tokens, i - 1)).otherwise(u["before"]).alias("before"),
+                (start + F.char_length(F.get(tokens, i))).alias("a"),
+                (start + F.char_length(value) - F.char_length(F.get(tokens, j))).alias("b"),
+            )
+
+        return F.flatten(F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.transform(F.sequence(i, n - 1), lambda j: run(i, j))))
+
+    def named(x: Column) -> Column:
+        exact = F.exists(base, lambda s: (x["start"] <= s["start"]) & (s["start"] < x["a"]) & (x["b"] < s["end"]) & (s["end"] <= x["end"]))
+        return F.struct(
+            x["start"].alias("start"), F.lit("context").alias("kind"), x["end"].alias("end"), F.xxhash64(x["value"]).alias("inst"),
+            F.xxhash64(F.lower(x["before"]), _shape(x["value"])).alias("pat"), exact.alias("seed"),
+            (exact | ~spans.overlaps(base, x["start"], x["end"])).alias("ok"),
+        )
+
+    return F.filter(F.transform(F.flatten(F.transform(units, runs)), named), lambda x: x["ok"])
+
+
+def scan(docs: DataFrame, rounds: int = 3, min_support: int = 5, min_precision: float = 0.8, threshold: float = 0.9) -> DataFrame:
     """Personal data in every whole text: doc_id, _gw_row, base and found spans.
 
-    ``base`` are the fixed formats.  Occurrences of tokens with at least ``min_digits`` digits
-    are the instances of a graph; an occurrence's pattern is the word before it with the shape
-    of the token.  Instances that base spans cover are seeds with score 1, all others start at 0.
+    ``base`` are the fixed formats.  Occurrences are tokens with a digit or an at sign, and
+    runs of up to ``GROUPS`` numbers with one space between; their values are the instances of
+    a graph, and an occurrence's pattern is the word before it with the shape of the value.
+    Instances that base spans cover are seeds with score 1, all others start at 0.
     In each round a pattern scores the mean score of its different instances if at
     least ``min_support`` of them are good, and an instance scores its best pattern of at
     least ``min_precision``; rounds only join aggregated counts.  ``found`` are occurrences
     outside base spans whose instance reaches ``threshold`` and whose own pattern is
-    good.  Null and empty texts have no spans; repeated rows are scanned alike.
+    good.  An instance has the shape of a seed: values of a shape that no base span has (plain
+    user names) are not found.  Null and empty texts have no spans; repeated rows are scanned alike.
     """
     text = text_or_empty()
-    rows = docs.select("doc_id", F.xxhash64(text).alias("_gw_row"), text.alias("_gw_text"), base_spans(text).alias("base"))
-    tokens = spans.find(
-        F.col("_gw_text"), r"[^\x20\x09-\x0D]*+[\x20\x09-\x0D]++(?=[^\x20\x09-\x0D0-9]*+[0-9])" + TOKEN, "context", len(KINDS), None,
-        F.col("_gw_text").rlike("[0-9]{%d}|[0-9](?:[^\\x20\\x09-\\x0D]{0,8}[0-9]){%d}" % (min_digits, min_digits - 1)),
-    )
-
-    def parts(s: Column) -> Column:
-        token = F.regexp_extract(s["value"], r"[^\x20\x09-\x0D]+$", 0)
-        word = F.lower(F.regexp_extract(s["value"], r"^[^\x20\x09-\x0D]*", 0))
-        start = s["end"] - F.char_length(token)
-        return F.struct(
-            start.alias("start"), F.lit("context").alias("kind"), s["end"].alias("end"), F.xxhash64(token).alias("inst"),
-            F.xxhash64(word, _shape(token)).alias("pat"), spans.overlaps(F.col("base"), start, s["end"]).alias("seed"),
-            (F.char_length(_digits(token)) >= min_digits).alias("ok"),
-        )
-
-    rows = cut(rows.select("doc_id", "_gw_row", "base", F.filter(F.transform(tokens, parts), lambda x: x["ok"]).alias("occ")))
+    rows = docs.select("doc_id", F.xxhash64(text).alias("_gw_row"), _units(text).alias("_gw_units"), base_spans(text).alias("base"))
+    rows = cut(rows.select("doc_id", "_gw_row", "base", _occurrences(F.col("_gw_units"), F.col("base")).alias("occ")))
     edges = cut(
         rows.select(F.explode("occ").alias("o")).groupBy(F.col("o.pat").alias("pat"), F.col("o.inst").alias("inst"))
         .agg(F.max("o.seed").alias("seed"))

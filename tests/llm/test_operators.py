@@ -326,6 +326,28 @@ def test_context_finds_unseen_identifiers(spark):
     assert not any(got[i] for i in [*range(40), 43, 44, 45])
 
 
+def test_bootstrapping_finds_an_unseen_identifier_of_each_kind(spark):
+    """Mail without digits, short addresses, cards and telephones in groups, each off its fixed format."""
+    rng = random.Random(15)
+    word = lambda: prose(1, rng)
+    card = lambda ok: next(" ".join(re.findall("....", c)) for c in iter(lambda: "4" + "".join(rng.choice("0123456789") for _ in range(15)), "") if luhn(c) == ok)
+    kinds = {
+        "mailto": (lambda: f"{word()}@{word()}.de", "jürgen@exämple.de"),
+        "host": (lambda: ".".join(str(rng.randrange(10)) for _ in range(4)), "8.8.8.999"),
+        "card": (lambda: card(True), card(False)),
+        "call": (lambda: f"+49 {rng.randrange(100, 999)} {rng.randrange(1000, 9999)}", "+49 30 12"),
+    }
+    data, want = [], {}
+    for context, (make, unseen) in kinds.items():
+        data += [f"{prose(5, rng)} {context} {make()} {prose(5, rng)}" for _ in range(25)]
+        lead = f"{prose(5, rng)} {context} "
+        want[len(data)] = [(len(lead), len(lead) + len(unseen))]
+        data += [f"{lead}{unseen} {prose(5, rng)}", f"{prose(5, rng)} {word()} {unseen[:-1]}x {prose(5, rng)}"]
+    df = spark.createDataFrame(list(enumerate(data)), "doc_id long, text string")
+    got = {r.doc_id: [(s.start, s.end) for s in r.found] for r in pii.scan(df).collect()}
+    assert {i: f for i, f in got.items() if f} == want
+
+
 def test_markov_separates_random_strings(spark):
     rng = random.Random(9)
     chars = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
