@@ -17,7 +17,7 @@ from .common import RollingHash
 _IS_WORD = np.zeros(256, bool)
 _IS_WORD[np.r_[0x30:0x3A, 0x61:0x7B, 0x80:0x100]] = True
 WINDOW = 10
-RESULT = ("n_words", "hit", "items", "longest")
+RESULT = ("n_words", "hit", "items", "longest", "longest_at", "longest_item", "longest_item_at")
 #: Bytes of text in one shard: its arrays stay below 100 MB.
 SHARD_BYTES = 6_000_000
 #: Words of benchmark items that are broadcast at once.
@@ -138,11 +138,13 @@ def item_arrays(rows: list[tuple[Any, str]], window: int) -> dict[str, Any] | No
     roll = RollingHash()
     h, counts = word_hashes([(t or "").encode("utf-8", "surrogatepass") for _, t in rows], roll)
     parts, starts, limits, item, at, done = [], [], [], [], 0, 0
+    first = np.zeros(len(rows), np.int64)
     for i, c in enumerate(counts.tolist()):
         if c:
             parts += [h[done : done + c], np.zeros(1, np.uint64)]
             least = min(window, c)
             n = c - least + 1
+            first[i] = at
             starts.append(at + np.arange(n))
             limits.append(np.full(n, least))
             item.append(np.full(n, i))
@@ -152,6 +154,7 @@ def item_arrays(rows: list[tuple[Any, str]], window: int) -> dict[str, Any] | No
         return None
     return {
         "words": np.concatenate(parts), "starts": np.concatenate(starts), "limits": np.concatenate(limits),
+        "first": first, "rank": np.unique([str(r[0]) for r in rows], return_inverse=True)[1],
         "item": np.concatenate(item), "ids": [r[0] for r in rows], "depth": int(counts.max()),
     }
 
@@ -180,19 +183,20 @@ def _scan(docs: DataFrame, items: dict[str, Any] | None, window: int) -> DataFra
         q, roll = shared.value, RollingHash()
         h, counts = word_hashes(texts, roll)
         empty = [[] for _ in texts]
+        none = [(0, None, None, None)] * len(texts)
         if q is None or not len(h):
-            return counts, empty, empty, np.zeros(len(texts), np.int64)
+            return counts, empty, empty, none
         # A zero behind every document: no match runs over the end.
         doc_of = np.repeat(np.arange(len(texts)), counts)
         words = np.zeros(len(h) + len(texts), np.uint64)
         words[np.arange(len(h)) + doc_of] = h
         first = np.concatenate(([0], np.cumsum(counts + 1)))
         order = suffix_array(words, q["depth"])
-        longest, lo, hi = search(words, order, q["words"], q["starts"], q["limits"])
+        _, lo, hi = search(words, order, q["words"], q["starts"], q["limits"])
         found = np.flatnonzero(hi > lo)
         n = hi[found] - lo[found]
         if not len(found):
-            return counts, empty, empty, np.zeros(len(texts), np.int64)
+            return counts, empty, empty, none
         which = np.repeat(found, n)
         at = order[np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(lo[found], n)]
         doc = np.searchsorted(first, at, "right") - 1
@@ -204,8 +208,18 @@ def _scan(docs: DataFrame, items: dict[str, Any] | None, window: int) -> DataFra
         hits = np.split(covered - first[hit_doc], np.searchsorted(hit_doc, np.arange(1, len(texts))))
         pair = np.unique(np.stack([doc, q["item"][which]], 1), axis=0)
         its = np.split(pair[:, 1], np.searchsorted(pair[:, 0], np.arange(1, len(texts))))
-        best = np.zeros(len(texts), np.int64)
-        np.maximum.at(best, doc, longest[which])
+        # Each place of a window grows to the end of its own match.
+        size, live = q["limits"][which].copy(), np.arange(len(which))
+        while len(live):
+            want = q["words"][q["starts"][which[live]] + size[live]]
+            live = live[(want != 0) & (words[at[live] + size[live]] == want)]
+            size[live] += 1
+        place, item, item_at = at - first[doc], q["item"][which], q["starts"][which] - q["first"][q["item"][which]]
+        by = np.lexsort((item_at, q["rank"][item], place, -size, doc))
+        by = by[np.flatnonzero(np.diff(doc[by], prepend=-1))]
+        best = none
+        for d, *x in zip(*(c[by].tolist() for c in (doc, size, place, item, item_at))):
+            best[d] = (x[0], x[1], str(q["ids"][x[2]]), x[3])
         return counts, hits, its, best
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -222,25 +236,27 @@ def _scan(docs: DataFrame, items: dict[str, Any] | None, window: int) -> DataFra
                 counts, hits, its, best = shard(texts[lo:hi])
                 hits = [x.tolist() if len(x) else [] for x in hits]
                 its = [sorted({names[k] for k in x.tolist()}) if len(x) else [] for x in its]
-                best = best.tolist()
                 if before:
                     old = [b.column(b.schema.names.index(c)).to_pylist() for c in RESULT[1:]]
                     hits = [sorted({*x, *y}) for x, y in zip(hits, old[0])]
                     its = [sorted({*x, *y}) for x, y in zip(its, old[1])]
-                    best = [max(x, y) for x, y in zip(best, old[2])]
-                more = [pa.array(counts, pa.int64()), pa.array(hits, pa.list_(pa.int64())), pa.array(its, pa.list_(pa.string())), pa.array(best, pa.int64())]
+                    best = [min(x, y, key=lambda m: (-m[0], *m[1:])) if x[0] == y[0] > 0 else max(x, y, key=lambda m: m[0]) for x, y in zip(best, zip(*old[2:]))]
+                more = [pa.array(counts, pa.int64()), pa.array(hits, pa.list_(pa.int64())), pa.array(its, pa.list_(pa.string()))]
+                more += [pa.array([x[c] for x in best], kind) for c, kind in enumerate((pa.int64(), pa.int64(), pa.string(), pa.int64()))]
                 yield pa.RecordBatch.from_arrays([b.column(b.schema.names.index(c)) for c in own] + more, names=[*own, *RESULT])
                 lo = hi
 
-    kinds = (T.LongType(), T.ArrayType(T.LongType()), T.ArrayType(T.StringType()), T.LongType())
+    kinds = (T.LongType(), T.ArrayType(T.LongType()), T.ArrayType(T.StringType()), T.LongType(), T.LongType(), T.StringType(), T.LongType())
     fields = [*docs.select(*own).schema.fields, *[T.StructField(c, k) for c, k in zip(RESULT, kinds)]]
     return docs.mapInArrow(run, T.StructType(fields))
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
     """The rows of ``docs`` with n_words, hit (positions of words inside a match), items (item_ids
-    with an occurring window, as sorted strings) and longest (words of the longest verbatim
-    match), which replace columns so named.
+    with an occurring window, as sorted strings), longest (words of the longest verbatim match of a
+    window or more, 0 without one), longest_at (its first word in the document), longest_item
+    and longest_item_at (its item and first word there), which replace columns so named.
+    Of equally long matches the first in the document counts, then the first item.
 
     Words are runs of digits, letters and characters beyond ASCII, with A-Z lower-cased.  Each
     task makes word suffix arrays of bounded shards of its documents and finds every window of

@@ -440,6 +440,22 @@ def test_decontamination(spark, docs, empty, monkeypatch, block):
     assert all(not r.hit for r in decontam.matches(docs, bench.limit(0)).collect())
 
 
+@pytest.mark.parametrize("block", [decontam.BLOCK_WORDS, 10])
+def test_longest_match_is_that_of_the_document(spark, monkeypatch, block):
+    """Documents of one shard hold different parts of an item, one of them twice."""
+    monkeypatch.setattr(decontam, "BLOCK_WORDS", block)
+    rng = random.Random(16)
+    w, other = prose(40, rng).split(), prose(14, rng)
+    parts = [w, w[15:27], w[28:40], w[3:13] + ["between"] + w[20:31]]
+    texts = [f"{prose(7, rng)} {' '.join(p)} {prose(5, rng)}" for p in parts] + [prose(30, rng), f"{other} {' '.join(w[:14])}"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    bench = spark.createDataFrame([(1, " ".join(w)), (2, other), (3, prose(20, rng))], "item_id long, text string")
+    got = {r.doc_id: (r.longest, r.longest_at, r.longest_item, r.longest_item_at) for r in decontam.matches(df, bench).collect()}
+    assert got == {
+        0: (40, 7, "1", 0), 1: (12, 7, "1", 15), 2: (12, 7, "1", 28), 3: (11, 18, "1", 20), 4: (0, None, None, None), 5: (14, 0, "2", 0),
+    }
+
+
 def test_suffix_array():
     rng = np.random.default_rng(1)
     w = rng.integers(1, 3, 300).astype(np.uint64)
