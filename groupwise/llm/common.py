@@ -19,7 +19,7 @@ import uuid
 from collections.abc import Iterator
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Regular expression of the characters that separate words.
@@ -35,17 +35,29 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_folder(spark: SparkSession) -> str:
     """The folder for files that executors share: the cluster's checkpoint folder.
 
-    Only where none is named (tests), one of our own is set.
+    Only where none is named and driver and executors are one process (tests), one of our own is set.
     """
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or "/tmp/checkpoints")
+        named = sc.getConf().get("spark.checkpoint.dir")
+        if not named and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        sc.setCheckpointDir(named or "/tmp/checkpoints")
     return sc._jsc.sc().getCheckpointDir().get()
 
 
 _tables: set[str] = set()
 
 
+def scratch(spark: SparkSession, kind: str) -> str:
+    """A new folder in the shared one, removed when the driver's Python ends."""
+    path = f"{shared_folder(spark)}/{kind}-{uuid.uuid4().hex}"
+    if not _tables:
+        atexit.register(_remove_all, spark)
+    _tables.add(path)
+    return path
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Write ``df`` as a table to the shared folder and go on from its files.
 
@@ -53,16 +65,33 @@ def cut(df: DataFrame) -> DataFrame:
     Tables that are left when the driver's Python ends are removed.
     """
     spark = df.sparkSession
-    path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
-    if not _tables:
-        atexit.register(_remove_all, spark)
-    _tables.add(path)
+    path = scratch(spark, "table")
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._gw_path = path
     return out
 
 
+def running(df: DataFrame, order: list[Column], sums: dict[str, Column]) -> DataFrame:
+    """Adds, for each name, the sum of a value over all rows that come before in ``order`` (a total one).
+
+    Rows are dealt into ranges of the order; each range is summed on its own, and one row a range
+    carries the sums on.  No task sees more than a range.
+    """
+    spark = df.sparkSession
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    aside = {f"_gw_v_{n}": v for n, v in sums.items()}
+    placed = cut(df.withColumns(aside).repartitionByRange(parts, *order).withColumn("_gw_part", F.spark_partition_id()))
+    whole = placed.groupBy("_gw_part").agg(*[F.sum(f"_gw_v_{n}").alias(f"_gw_s_{n}") for n in sums])
+    ranges = Window.orderBy("_gw_part").rowsBetween(Window.unboundedPreceding, -1)
+    ahead = whole.select(F.col("_gw_part").alias("_gw_p"), *[F.sum(f"_gw_s_{n}").over(ranges).alias(f"_gw_a_{n}") for n in sums])
+    within = Window.partitionBy("_gw_part").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
+    out = placed.withColumns({f"_gw_w_{n}": F.sum(f"_gw_v_{n}").over(within) for n in sums})
+    out = out.join(F.broadcast(ahead), F.col("_gw_part") == F.col("_gw_p"))  # a row for each range
+    zero = F.lit(0)
+    return out.select(*df.columns, *[(F.coalesce(f"_gw_w_{n}", zero) + F.coalesce(f"_gw_a_{n}", zero)).alias(n) for n in sums])
+
+
 def discard(df: DataFrame) -> None:
     """Remove the table behind a result of :func:`cut` that nothing reads any more."""
     _remove(df.sparkSession, df._gw_path)
@@ -81,15 +110,18 @@ def _remove_all(spark: SparkSession) -> None:
 
 
 @contextlib.contextmanager
-def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
-    """Arrow batches of fewer rows for what runs inside: rows that carry whole texts would fill a worker."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    before = spark.conf.get(name, None)
-    spark.conf.set(name, str(rows))
+def small_batches(spark: SparkSession, rows: int = 1000, size: int = 2 << 20) -> Iterator[None]:
+    """Arrow batches of fewer rows and bytes for what runs inside: rows that carry whole texts would fill
+    a worker, and the buffers that an executor keeps for them."""
+    wanted = {"spark.sql.execution.arrow.maxRecordsPerBatch": rows, "spark.sql.execution.arrow.maxBytesPerBatch": size}
+    before = {name: spark.conf.get(name, None) for name in wanted}
+    for name, value in wanted.items():
+        spark.conf.set(name, str(value))
     try:
         yield
     finally:
-        spark.conf.unset(name) if before is None else spark.conf.set(name, before)
+        for name, value in before.items():
+            spark.conf.unset(name) if value is None else spark.conf.set(name, value)
 
 
 def release(spark: SparkSession) -> None:
