@@ -4,7 +4,9 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -21,10 +23,12 @@ def weighted_mean(value: pd.Series, weight: pd.Series) -> float:
     return round(float((value * weight).sum()) / total, 4) if total else float("nan")
 
 
-@F.udtf(returnType=T.StructType([T.StructField("pos", T.LongType()), T.StructField("value", T.StringType())]))
+@F.arrow_udtf(returnType="pos long, value string")
 class BlockRows:
-    """The values of a block with their positions."""
+    """The values of a table of blocks with their positions, a block as one Arrow batch."""
 
-    def eval(self, start: int, payload: list) -> Iterator[tuple[int, str]]:
-        for i, v in enumerate(payload or ()):
-            yield start + i, v
+    def eval(self, blocks: pa.RecordBatch) -> Iterator[pa.Table]:
+        for first, values in zip(blocks.column("start_pos").to_pylist(), blocks.column("payload")):
+            n = len(values) if values.is_valid else 0
+            if n:
+                yield pa.table({"pos": pa.array(np.arange(first, first + n)), "value": values.values})

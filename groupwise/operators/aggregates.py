@@ -21,3 +21,9 @@ def two_phase(df: DataFrame, keys: list[str], first: list[Column], last: list[Co
     """
     share = F.pmod(F.xxhash64(*df.columns), F.lit(shares)).alias("_gw_share")
     return df.groupBy(*keys, share).agg(*first).groupBy(*keys).agg(*last)
+
+
+def distinct_counts(df: DataFrame, keys: list[str], value: str) -> DataFrame:
+    """Different values and rows per key: pairs first, then a count of them, so no task holds a key's values."""
+    pairs = df.groupBy(*keys, value).agg(F.count(F.lit(1)).alias("_gw_n"))
+    return pairs.groupBy(*keys).agg(F.count(value).alias("values"), F.sum("_gw_n").alias("rows"))

@@ -6,49 +6,90 @@ import bz2
 import json
 import zlib
 from collections.abc import Iterator
+from functools import reduce
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..session import Files
 from .joins import REPLICATE_BYTES, estimated_bytes
 
 BLOCK_ROWS = 65_536
 #: Index columns of a block; reading them leaves the payload alone.
-INDEX = ("block_no", "start_pos", "n_values", "null_count", "first_value", "last_value", "crc")
+INDEX = ("block_no", "start_pos", "n_values", "null_count", "first_value", "last_value", "min_value", "max_value", "distinct_values", "raw_bytes", "crc")
 
 
-def write(df: DataFrame, path: str, k: int = BLOCK_ROWS, columns: list[str] | None = None, pos: str = "pos", codec: str = "snappy") -> None:
+#: Bytes of a block's payload before it is compressed.
+BLOCK_BYTES = 1 << 20
+
+
+def rows_for(widths: dict[str, float], k: int = BLOCK_ROWS, max_bytes: int = BLOCK_BYTES) -> int:
+    """Values in a block, so that the widest column's block keeps to its bytes."""
+    return max(1, min(k, int(max_bytes / max([1.0, *widths.values()]))))
+
+
+def write(df: DataFrame, path: str, k: int | None = None, columns: list[str] | None = None, pos: str = "pos", codec: str = "snappy") -> None:
     """Write each column of ``df`` as blocks of ``k`` values in the order of ``pos`` (0 .. rows - 1).
 
+    Without ``k`` the mean widths decide: a block has ``BLOCK_ROWS`` values, or fewer of wide ones.
     All columns share the block bounds, so the columns of a row lie in blocks of equal number.
-    Nulls are kept in their slot.  ``codec`` is the file compression.
+    Rows are placed by block once; each column's file is then cut from that one table.  Nulls are
+    kept in their slot.  ``codec`` is the file compression.
     """
+    from ..plans import stats
+
     columns = columns or [c for c in df.columns if c != pos]
-    spark = df.sparkSession
-    Files(spark).remove(path)
+    spark, files = df.sparkSession, Files(df.sparkSession)
+    k = k or rows_for(stats.widths(df.select(*columns)))
+    files.remove(path)
+    # A struct with a null field survives collect_list, a bare null would not.
+    slots = F.array_sort(F.collect_list(F.struct(F.col(pos).alias("p"), F.struct(*columns).alias("v"))))
+    placed = df.groupBy((F.col(pos) / k).cast("bigint").alias("block_no")).agg(slots.alias("s"))
+    placed.select("block_no", F.element_at("s", 1)["p"].alias("start_pos"), *[F.transform("s", _field(c)).alias(c) for c in columns]).write.parquet(f"{path}/_rows")
+    rows = spark.read.parquet(f"{path}/_rows")
     for c in columns:
-        # A struct with a null field survives collect_list, a bare null would not.
-        slots = F.array_sort(F.collect_list(F.struct(F.col(pos).alias("p"), F.col(c).alias("v"))))
-        grouped = df.groupBy((F.col(pos) / k).cast("bigint").alias("block_no")).agg(slots.alias("slots"))
-        payload = F.transform("slots", lambda s: s["v"])
-        blocks = grouped.select(
-            "block_no", F.element_at("slots", 1)["p"].alias("start_pos"), F.size("slots").alias("n_values"),
-            F.size(F.filter("slots", lambda s: s["v"].isNull())).alias("null_count"),
-            F.element_at("slots", 1)["v"].alias("first_value"), F.element_at("slots", -1)["v"].alias("last_value"),
-            payload.alias("payload"),
-        ).withColumn("crc", F.crc32(F.to_json(F.struct("payload")).cast("binary")))
+        blocks = rows.select("block_no", "start_pos", F.col(c).alias("payload")).select(
+            "block_no", "start_pos", F.size("payload").alias("n_values"),
+            F.size(F.filter("payload", lambda v: v.isNull())).alias("null_count"),
+            F.element_at("payload", 1).alias("first_value"), F.element_at("payload", -1).alias("last_value"),
+            F.array_min("payload").alias("min_value"), F.array_max("payload").alias("max_value"),
+            F.size(F.array_distinct("payload")).alias("distinct_values"), _raw_bytes(df.schema[c].dataType).alias("raw_bytes"), "payload",
+        ).withColumn("crc", _crc())
         blocks.sortWithinPartitions("block_no").write.option("compression", codec).parquet(f"{path}/{c}")
-    Files(spark).write(f"{path}/_blocks.json", json.dumps({"k": k, "columns": columns}))
+    files.remove(f"{path}/_rows")
+    files.write(f"{path}/_blocks.json", json.dumps({"k": k, "columns": columns}))
+
+
+def _field(name: str):
+    return lambda slot: slot["v"][name]
+
+
+def _raw_bytes(kind: T.DataType) -> Column:
+    """Bytes of a payload before any encoding."""
+    from ..plans.stats import FIXED
+
+    if isinstance(kind, (T.StringType, T.BinaryType)):
+        return F.aggregate("payload", F.lit(0).cast("long"), lambda a, v: a + F.coalesce(F.octet_length(v), F.lit(0)))
+    return (F.size("payload") * FIXED.get(type(kind), 8)).cast("long")
+
+
+def _crc() -> Column:
+    return F.crc32(F.to_json(F.struct("payload")).cast("binary"))
 
 
 def meta(spark: SparkSession, path: str) -> dict:
     return json.loads(Files(spark).read(f"{path}/_blocks.json"))
 
 
-def column(spark: SparkSession, path: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{path}/{name}")
+def column(spark: SparkSession, path: str, name: str, check: bool = False) -> DataFrame:
+    """The blocks of a column; with ``check`` reading a payload that does not match its check sum fails."""
+    df = spark.read.parquet(f"{path}/{name}")
+    if not check:
+        return df
+    bad = F.raise_error(F.concat(F.lit(f"damaged block of {name}: "), F.col("block_no").cast("string")))
+    return df.withColumn("payload", F.when(_crc() == F.col("crc"), F.col("payload")).otherwise(bad.cast(df.schema["payload"].dataType)))
 
 
 def index(spark: SparkSession, path: str, name: str) -> DataFrame:
@@ -62,48 +103,79 @@ def value_index(spark: SparkSession, path: str, name: str) -> DataFrame:
 
 
 def summary(spark: SparkSession, path: str) -> DataFrame:
-    """Footer facts of every column: blocks, values, nulls and stored bytes."""
+    """Footer facts of every column, from the index of its blocks: blocks, values, nulls, least and largest value as
+    text, raw and stored bytes, and the most different values that a block has."""
     files = Files(spark)
     parts = []
     for c in meta(spark, path)["columns"]:
         parts.append(
             column(spark, path, c).agg(
                 F.count(F.lit(1)).alias("blocks"), F.coalesce(F.sum("n_values"), F.lit(0)).alias("n"),
-                F.coalesce(F.sum("null_count"), F.lit(0)).alias("nulls"),
-            ).select(F.lit(c).alias("column_name"), "blocks", "n", "nulls", F.lit(files.size(f"{path}/{c}")).alias("stored_bytes"))
+                F.coalesce(F.sum("null_count"), F.lit(0)).alias("nulls"), F.min("min_value").cast("string").alias("least"),
+                F.max("max_value").cast("string").alias("largest"), F.coalesce(F.sum("raw_bytes"), F.lit(0)).alias("raw_bytes"),
+                F.max("distinct_values").alias("distinct_hint"),
+            ).select(F.lit(c).alias("column_name"), "*", F.lit(files.size(f"{path}/{c}")).alias("stored_bytes"))
         )
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+    return reduce(DataFrame.unionByName, parts)
+
+
+def estimates(spark: SparkSession, path: str, names: list[str]) -> tuple[dict[str, float], dict[str, tuple[float, ...]]]:
+    """Mean widths of columns, and value quantiles of ordered ones, from the indexes of their blocks alone."""
+    from ..plans.stats import QUANTILES, as_number
+
+    widths, bounds = {}, {}
+    steps = F.array(*[F.lit(i / QUANTILES) for i in range(QUANTILES + 1)])
+    for c in names:
+        blocks = column(spark, path, c)
+        kind = blocks.schema["first_value"].dataType
+        ordered = isinstance(kind, (T.NumericType, T.TimestampNTZType, T.TimestampType, T.DateType))
+        ends = F.explode(F.array(as_number(F.col("min_value"), kind), as_number(F.col("max_value"), kind))) if ordered else F.explode(F.array(F.lit(0.0)))
+        r = blocks.select("block_no", "n_values", "raw_bytes", ends.alias("x")).agg(
+            (F.sum("raw_bytes") / F.sum("n_values")).alias("w"), F.percentile_approx("x", steps, F.lit(1000)).alias("q")
+        ).first()
+        widths[c] = float(r["w"] or 0.0)
+        if ordered and r["q"]:
+            bounds[c] = tuple(r["q"])
+    return widths, bounds
 
 
 def damaged(spark: SparkSession, path: str, name: str) -> DataFrame:
     """Blocks whose payload does not match its check sum."""
-    return column(spark, path, name).where(F.crc32(F.to_json(F.struct("payload")).cast("binary")) != F.col("crc")).select("block_no")
+    return column(spark, path, name).where(_crc() != F.col("crc")).select("block_no")
 
 
-def get(spark: SparkSession, path: str, name: str, n: int) -> DataFrame:
-    """The n-th value: one block is read, found by its bounds."""
-    hit = column(spark, path, name).where((F.col("start_pos") <= n) & (F.col("start_pos") + F.col("n_values") > n))
+def get(spark: SparkSession, path: str, name: str, n: int, check: bool = False) -> DataFrame:
+    """The n-th value: the one block that holds it is read."""
+    hit = column(spark, path, name, check).where(F.col("block_no") == n // meta(spark, path)["k"])
+    hit = hit.where(F.col("start_pos") + F.col("n_values") > n)
     return hit.select(F.lit(n).cast("bigint").alias("pos"), F.get("payload", (F.lit(n) - F.col("start_pos")).cast("int")).alias("value"))
 
 
-def fetch(rows: DataFrame, path: str, columns: list[str], pos: str = "pos", limit: int = REPLICATE_BYTES) -> DataFrame:
+def fetch(rows: DataFrame, path: str, columns: list[str], pos: str = "pos", limit: int = REPLICATE_BYTES, check: bool = False) -> DataFrame:
     """Adds columns to rows that carry their position.
 
-    Few rows are replicated to the blocks, which stay where they are and of which only those that a row
-    asks for are decoded; many rows are shuffled by block number to meet their blocks.
+    Only block numbers and slots go to the blocks, never what the rows carry or what another column
+    has brought.  Few of them are replicated to the blocks, which stay where they are and of which
+    only those that a row asks for are decoded; many are shuffled by block number.
     """
     spark = rows.sparkSession
     k = meta(spark, path)["k"]
-    rows = rows.withColumn("_gw_block", (F.col(pos) / k).cast("bigint")).withColumn("_gw_slot", (F.col(pos) % k).cast("int"))
-    few = estimated_bytes(rows) <= limit
+    wanted = rows.select(F.col(pos).cast("bigint").alias("_gw_pos")).where(F.col("_gw_pos").isNotNull()).distinct()
+    wanted = wanted.withColumn("_gw_block", (F.col("_gw_pos") / k).cast("bigint")).withColumn("_gw_slot", (F.col("_gw_pos") % k).cast("int"))
+    side = F.broadcast(wanted) if estimated_bytes(wanted) <= limit else wanted
+    out = rows.drop(*columns)
     for c in columns:
-        blocks = column(spark, path, c).select(F.col("block_no").alias("_gw_no"), F.col("payload").alias("_gw_payload"))
-        side = F.broadcast(rows) if few else rows
-        rows = blocks.join(side, F.col("_gw_no") == F.col("_gw_block")).withColumn(c, F.get("_gw_payload", F.col("_gw_slot"))).drop("_gw_no", "_gw_payload")
-    return rows.drop("_gw_block", "_gw_slot")
+        blocks = column(spark, path, c, check).select(F.col("block_no").alias("_gw_no"), F.col("n_values").alias("_gw_n"), F.col("payload").alias("_gw_payload"))
+        got = blocks.join(side, F.col("_gw_no") == F.col("_gw_block")).where(F.col("_gw_slot") < F.col("_gw_n"))
+        got = got.select("_gw_pos", F.get("_gw_payload", F.col("_gw_slot")).alias(c))
+        out = out.join(got, F.col(pos) == F.col("_gw_pos")).drop("_gw_pos")
+    return out
+
+
+def touched(rows: DataFrame, path: str, pos: str = "pos") -> DataFrame:
+    """The blocks that a fetch of these rows decodes."""
+    k = meta(rows.sparkSession, path)["k"]
+    return rows.select((F.col(pos) / k).cast("bigint").alias("block_no")).where(F.col("block_no").isNotNull()).distinct()
 
 
 def seek(spark: SparkSession, path: str, name: str, value) -> DataFrame:
@@ -118,29 +190,36 @@ def seek_range(spark: SparkSession, path: str, name: str, low, high) -> DataFram
     return slots.where((F.col("v") >= F.lit(low)) & (F.col("v") <= F.lit(high))).select((F.col("start_pos") + F.col("i")).alias("pos"), F.col("v").alias("value"))
 
 
-def decode(spark: SparkSession, path: str, columns: list[str] | None = None) -> DataFrame:
-    """Rebuild tuples: columns are aligned block by block."""
-    columns = columns or meta(spark, path)["columns"]
-    out = column(spark, path, columns[0]).select("block_no", "start_pos", F.col("payload").alias(columns[0]))
+def decode(spark: SparkSession, path: str, columns: list[str] | None = None, span: tuple[int, int] | None = None, check: bool = False) -> DataFrame:
+    """Rebuild tuples: columns are aligned block by block; with a span of positions, of its blocks only."""
+    facts = meta(spark, path)
+    columns = columns or facts["columns"]
+
+    def read(c: str) -> DataFrame:
+        blocks = column(spark, path, c, check)
+        return blocks.where(F.col("block_no").between(span[0] // facts["k"], (span[1] - 1) // facts["k"])) if span else blocks
+
+    out = read(columns[0]).select("block_no", "start_pos", F.col("payload").alias(columns[0]))
     for c in columns[1:]:
-        out = out.join(column(spark, path, c).select("block_no", F.col("payload").alias(c)), "block_no")
+        out = out.join(read(c).select("block_no", F.col("payload").alias(c)), "block_no")
     rows = out.select("start_pos", F.posexplode(F.arrays_zip(*columns)).alias("i", "r"))
     return rows.select((F.col("start_pos") + F.col("i")).alias("pos"), *[F.col("r")[c].alias(c) for c in columns])
 
 
 def spans(spark: SparkSession, path: str, name: str, target_rows: int) -> list[tuple[int, int]]:
-    """Position ranges of about ``target_rows`` values, on block bounds: one task's share each."""
-    out: list[tuple[int, int]] = []
-    for r in index(spark, path, name).orderBy("start_pos").toLocalIterator():
-        if out and out[-1][1] - out[-1][0] + r["n_values"] <= target_rows:
-            out[-1] = (out[-1][0], r["start_pos"] + r["n_values"])
-        else:
-            out.append((r["start_pos"], r["start_pos"] + r["n_values"]))
-    return out
+    """Position ranges of about ``target_rows`` values, on block bounds: one task's share each.
+
+    Blocks are equally long, so the number of values says where they start; no index is read row by row.
+    """
+    k = meta(spark, path)["k"]
+    total = index(spark, path, name).agg(F.max(F.col("start_pos") + F.col("n_values"))).first()[0] or 0
+    step = max(1, target_rows // k) * k
+    return [(at, min(total, at + step)) for at in range(0, total, step)]
 
 
 def read_span(spark: SparkSession, path: str, columns: list[str], span: tuple[int, int]) -> DataFrame:
-    return decode(spark, path, columns).where((F.col("pos") >= span[0]) & (F.col("pos") < span[1]))
+    """The tuples of a span; the scan reads the row groups of its blocks only."""
+    return decode(spark, path, columns, span).where((F.col("pos") >= span[0]) & (F.col("pos") < span[1]))
 
 
 # ---- compressed payloads -----------------------------------------------------------------------

@@ -85,30 +85,73 @@ def anti(probe: DataFrame, keyed: DataFrame, on: tuple[str, str]) -> DataFrame:
     return probe.join(keyed, _on([on]), "left_anti")
 
 
+#: Bands that each point may be compared with one by one.
+FEW_BANDS = 256
+
+
+def _seconds(c: Column) -> Column:
+    return F.unix_micros(c.cast("timestamp")) / 1_000_000
+
+
 def range_join(points: DataFrame, bands: DataFrame, value: str, low: str, high: str, limit: int = REPLICATE_BYTES) -> DataFrame:
-    """low <= value < high.  Few bands are replicated; many are cut at day steps and met by day."""
+    """low <= value < high.  A few bands are replicated; more meet the points in cells of their own size.
+
+    The length of a band gives its level, a power of two of seconds; on that level it touches two cells at
+    most, so neither wide nor narrow bands multiply.  A point looks into its cell of each level that
+    occurs, some thirty at most.
+    """
     inside = (F.col(value) >= F.col(low)) & (F.col(value) < F.col(high))
-    if estimated_bytes(bands) <= limit:
+    length = _seconds(F.col(high)) - _seconds(F.col(low))
+    level = F.greatest(F.ceil(F.log2(F.greatest(length, F.lit(1.0)))), F.lit(0)).cast("int")
+    facts = bands.agg(F.count(F.lit(1)).alias("n"), F.collect_set(level).alias("levels")).first()
+    if facts["n"] <= FEW_BANDS and estimated_bytes(bands) <= limit:
         return points.join(F.broadcast(bands), inside)
-    days = F.sequence(F.to_date(low), F.to_date(high), F.expr("interval 1 day"))
-    cut = bands.withColumn("_gw_day", F.explode(days))
-    return points.withColumn("_gw_at", F.to_date(value)).join(cut, (F.col("_gw_at") == F.col("_gw_day")) & inside).drop("_gw_day", "_gw_at")
+    step = F.pow(F.lit(2.0), F.col("_gw_level"))
+    cut = bands.where(F.col(low) < F.col(high)).withColumn("_gw_level", level)
+    cells = F.sequence(F.floor(_seconds(F.col(low)) / step), F.floor(_seconds(F.col(high)) / step))
+    cut = cut.withColumn("_gw_cell", F.explode(cells))
+    at = points.withColumn("_gw_at", F.explode(F.array(*[F.lit(x) for x in sorted(facts["levels"])]))) if facts["levels"] else points.withColumn("_gw_at", F.lit(0))
+    at = at.withColumn("_gw_in", F.floor(_seconds(F.col(value)) / F.pow(F.lit(2.0), F.col("_gw_at"))))
+    on = (F.col("_gw_at") == F.col("_gw_level")) & (F.col("_gw_in") == F.col("_gw_cell")) & inside
+    return at.join(cut, on).drop("_gw_level", "_gw_cell", "_gw_at", "_gw_in")
 
 
-def as_of(left: DataFrame, right: DataFrame, key: str, left_time: str, right_time: str, take: str, name: str) -> DataFrame:
+def as_of(left: DataFrame, right: DataFrame, key: str, left_time: str, right_time: str, take: str, name: str, step: int = 86_400) -> DataFrame:
     """Adds the latest earlier (or equal) row of ``right`` with the same key, as column ``name``.
 
-    One shuffle: both sides are stacked, and the last value so far is carried along each key in
-    time order; at equal times the right side counts first.
+    Both sides are stacked, and the last value so far is carried along in time order; at equal times
+    the right side counts first.  A key is cut at steps of ``step`` seconds, so a frequent one is
+    spread over tasks; one row per key and step carries its last value on to the steps behind.
     """
     from pyspark.sql import Window
 
     kind = dict(right.dtypes)[take]
+    at = F.floor(_seconds(F.col("_gw_t")) / step).alias("_gw_step")
     l = left.select("*", F.col(left_time).alias("_gw_t"), F.lit(1).alias("_gw_side"), F.lit(None).cast(kind).alias("_gw_take"))
-    r = right.select(key, F.col(right_time).alias("_gw_t"), F.lit(0).alias("_gw_side"), F.col(take).alias("_gw_take"))
-    w = Window.partitionBy(key).orderBy("_gw_t", "_gw_side", "_gw_take").rowsBetween(Window.unboundedPreceding, 0)
-    both = l.unionByName(r, allowMissingColumns=True).withColumn(name, F.last("_gw_take", ignorenulls=True).over(w))
-    return both.where(F.col("_gw_side") == 1).select(*left.columns, name)
+    r = right.where(F.col(take).isNotNull()).select(key, F.col(right_time).alias("_gw_t"), F.lit(0).alias("_gw_side"), F.col(take).alias("_gw_take"))
+    both = l.unionByName(r, allowMissingColumns=True).select("*", at)
+    w = Window.partitionBy(key, "_gw_step").orderBy("_gw_t", "_gw_side", "_gw_take").rowsBetween(Window.unboundedPreceding, 0)
+    own = both.withColumn("_gw_own", F.last("_gw_take", ignorenulls=True).over(w)).where(F.col("_gw_side") == 1).drop("_gw_t", "_gw_side", "_gw_take")
+    ends = both.groupBy(F.col(key).alias("_gw_key"), F.col("_gw_step").alias("_gw_of")).agg(
+        F.max(F.when(F.col("_gw_side") == 0, F.struct("_gw_t", "_gw_take")))["_gw_take"].alias("_gw_end")
+    )
+    steps = Window.partitionBy("_gw_key").orderBy("_gw_of").rowsBetween(Window.unboundedPreceding, -1)
+    ends = ends.withColumn("_gw_before", F.last("_gw_end", ignorenulls=True).over(steps)).where(F.col("_gw_before").isNotNull()).drop("_gw_end")
+    out = own.join(ends, (F.col(key) == F.col("_gw_key")) & (F.col("_gw_step") == F.col("_gw_of")), "left")
+    return out.select(*[F.col(c) for c in left.columns], F.coalesce("_gw_own", "_gw_before").alias(name))
+
+
+def theta_join(left: DataFrame, right: DataFrame, condition: Column, how: str = "inner", limit: int = REPLICATE_BYTES) -> DataFrame:
+    """A join on any condition, or on none: the right side goes to every task, so it must be small."""
+    if estimated_bytes(right) > limit:
+        raise ValueError("the replicated side of a theta join is too large; give an equality or a band")
+    return left.join(F.broadcast(right), condition, how)
+
+
+def lateral_top(left: DataFrame, right: DataFrame, on: tuple[str, str], order: list[Column], k: int, how: str = "left") -> DataFrame:
+    """For each row of ``left`` its first ``k`` rows of ``right`` in some order, by a lateral join that Spark decorrelates."""
+    inner = right.where(F.col(on[0]).outer() == F.col(on[1])).orderBy(*order).limit(k)
+    return left.lateralJoin(inner, F.lit(True), how)
 
 
 def interval_join(left: DataFrame, right: DataFrame, key: tuple[str, str], start: str, at: str, hours: int) -> DataFrame:

@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..session import Files, shared_folder
+from ..session import Files, scratch
 
 
 def write_row(df: DataFrame, path: str, key: str, codec: str = "none") -> None:
@@ -62,8 +61,9 @@ def write_rowgroup(df: DataFrame, path: str, codec: str = "snappy", kind: str =
 
 
 def sequential(spark: SparkSession, first: DataFrame, steps: list[Callable[[DataFrame], DataFrame]]) -> DataFrame:
-    """One job per step: each result is written to the shared folder and read again by the next."""
-    folder = f"{shared_folder(spark)}/jobs/{uuid.uuid4().hex}"
+    """One job per step: each result is written to the shared folder and read again by the next, and goes when the
+    session does."""
+    folder = scratch(spark, "jobs")
     out = first
     for i, step in enumerate(steps):
         out = step(out)

@@ -51,9 +51,9 @@ STRATEGIES = {"early": early, "late_map": late_map, "late_reduce": late_reduce}
 def auto(spark: SparkSession, path: str, q: AggQuery, ratios: cost.Ratios = cost.Ratios(), phase: str = "map") -> tuple[str, DataFrame]:
     """The strategy that the cost model picks, and its plan.
 
-    Widths and the pass share come from two small aggregates over the columns in question.
+    Widths and the pass share come from the indexes of the blocks, one row each; no payload is read.
     """
-    f = stats.pass_fraction(blocks.decode(spark, path, list(q.filter_columns)), q.predicate)
-    late = sum(stats.widths(blocks.decode(spark, path, list(q.late_columns)).drop("pos")).values())
-    name = "early" if cost.choose(f, late, phase, ratios) == "early" else f"late_{phase}"
+    widths, bounds = blocks.estimates(spark, path, list(dict.fromkeys((*q.filter_columns, *q.late_columns))))
+    f = stats.estimate(q.predicate, bounds)
+    name = "early" if cost.choose(f, sum(widths[c] for c in q.late_columns), phase, ratios) == "early" else f"late_{phase}"
     return name, STRATEGIES[name](spark, path, q)

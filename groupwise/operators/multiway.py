@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..sources.tables import SPECS
 from .blocks import fetch
 from .groups import Store
-from .joins import merge_sorted, replicate_join
+from .joins import merge_seek, merge_sorted, replicate_join
 
 
 @dataclass
@@ -105,7 +105,8 @@ def chain4(
     """(a by its key to b, with b) meets (c by its key to d, with d) on b's key to c.
 
     Columns that a link group lacks: it may be widened first; c's may come in as a third input,
-    since c's base is placed by the meeting key (``stream``); a's may be fetched by position
+    since c's base is placed by the meeting key (``stream``), or be looked up behind the meeting for
+    the keys that are left (``late``); a's may be fetched by position
     afterwards (``late``) but not streamed, since a's rows do not hold the meeting key.
     """
     where = where or {}
@@ -118,13 +119,16 @@ def chain4(
     )
     c_key = SPECS[c].pk[0]
     link_c = store.ordered(c, cd, tuple(columns_c) if missing_c == "widen" else ())
-    if missing_c == "stream":
+    if missing_c in ("stream", "late"):
         link_c = link_c.select(*dict.fromkeys((*SPECS[c].pk, cd)))
     right = merge_sorted(_first(link_c, where.get(c)), _first(store.base(d), where.get(d)), [(cd, SPECS[d].pk[0])])
     out = left.hint("merge").join(right, F.col(bc) == F.col(c_key))
     if missing_c == "stream":
         extra = store.base(c).select(F.col(c_key).alias("_gw_c"), *[x for x in columns_c if x not in (c_key, cd)])
         out = out.hint("merge").join(extra, F.col(bc) == F.col("_gw_c")).drop("_gw_c")
+    if missing_c == "late":
+        extra = store.base(c).select(F.col(c_key).alias("_gw_c"), *[x for x in columns_c if x not in (c_key, cd)])
+        out = merge_seek(out, extra, (bc, "_gw_c")).drop("_gw_c")
     if missing_a == "late":
         out = fetch(out, blocks_a, [x for x in columns_a if x not in out.columns], pos=SPECS[a].pk[-1])
     return out
@@ -192,10 +196,12 @@ class MultiJoin:
         self._inputs.append((name, df.repartition(*[F.col(c) for c in partition_by]) if partition_by else df))
         return len(self._inputs) - 1
 
-    def add_join(self, ids: list[int], on: list[str], how: str = "inner", residual: str | None = None) -> int:
+    def add_join(self, ids: list[int], on: list[str], how: str = "inner", residual: str | None = None, fn=None) -> int:
+        """Join inputs on common columns.  ``fn`` takes what is joined so far and the next input instead, and returns
+        their join: any condition, or any computation over both."""
         out = self._inputs[ids[0]][1]
         for i in ids[1:]:
-            out = out.hint("merge").join(self._inputs[i][1], on, how)
+            out = fn(out, self._inputs[i][1]) if fn else out.hint("merge").join(self._inputs[i][1], on, how)
         out = out.where(residual) if residual else out
         self._inputs.append((f"join{len(self._inputs)}", out))
         return len(self._inputs) - 1

@@ -19,7 +19,10 @@ block_roundtrip block_packed_roundtrip block_index_counts rle_roundtrip bitvecto
 range_group_scan delta_read delta_compacted sorted_group_by cost_equation_table choose_grid agg_rollup agg_cube
 agg_grouping_sets agg_distinct agg_approx_distinct agg_two_phase agg_percentile win_rank win_running_sum win_lag win_ntile topk_per_group
 sort_limit set_union set_intersect set_except fn_string fn_date fn_math fn_array fn_map fn_json stream_join
-stream_static_join stream_delta_group stream_stateful udf_scalar udaf_weighted udtf_blocks
+stream_static_join stream_delta_group stream_stateful stream_many_batches udf_scalar udaf_weighted udtf_blocks
+late_join_auto pages_late_html embeddings_late join_cross join_theta join_lateral join_range_many chain4_late_third block_spans
+block_source_scan link_all range_after_append split_read orc_group_scan sql_over_groups choose_fast_grid cost_blocks_table
+agg_shares win_percent_rank win_cume_dist win_nth_value win_range
 """.split()
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {n: getattr(w, n) for n in _NAMES}
@@ -27,6 +30,8 @@ for _how in ("early", "late_map", "late_reduce"):
     QUERIES[f"revenue_{_how}"] = w._materialized(_how, "order_lines", w._revenue_query)
 for _how in ("early", "late_map", "late_reduce", "auto"):
     QUERIES[f"keycut_{_how}"] = w._materialized(_how, "lineitem", w._keycut_query)
+for _how in ("given", "rows"):
+    QUERIES |= {f"q{_n}_{_how}": w._unplanned(_q, _how) for _n, _q in ((3, w._q3_sql), (4, w._q4_sql), (9, w._q9_sql))}
 QUERIES |= {
     "stream_tumbling": w._streamed(streams.tumbling),
     "stream_sliding": w._streamed(streams.sliding),
@@ -155,8 +160,9 @@ select min(ts) as window_start, user_id, count(*) as n from numbered group by us
 ORACLE: dict[str, str] = {
     "q1_classic": _q1("1998-09-02"),
     **{n: _q1(w.Q1_CUTOFF) for n in ("q1_pricing", "layout_row", "layout_cell", "layout_keyed_columns")},
-    **{n: _Q3 for n in ("q3_top_orders", "q3_sequential")},
-    **{n: _q4("l_returnflag = 'R'") for n in ("q4_priority", "q4_sequential")},
+    **{n: _Q3 for n in ("q3_top_orders", "q3_sequential", "q3_given", "q3_rows")},
+    **{n: _q4("l_returnflag = 'R'") for n in ("q4_priority", "q4_sequential", "q4_given", "q4_rows")},
+    **{n: _Q9 for n in ("q9_given", "q9_rows")},
     "q4_residual": _q4("l_shipdate > o_orderdate + interval 30 days"),
     **{f"q9_profit_{n}": _Q9 for n in ("plan_chain", "plan_star", "auto", "sequential")},
     **{f"revenue_{n}": _REVENUE for n in ("early", "late_map", "late_reduce")},
@@ -164,6 +170,7 @@ ORACLE: dict[str, str] = {
     "docs_late_text": "select doc_id, length(text)::bigint as len, md5(text) as digest from documents where lang = 'en' and source = 'src3' and n_chars < 1500",
     "docs_label_join": "select source, count(*) as n, sum(n_chars)::bigint as chars from documents join labels using (doc_id) where quality = 1 and toxic = 0 group by 1",
     **{f"join_{n}": _SEGMENT for n in ("repartition", "replicate", "map_merge", "merge_seek")},
+    **{n: _SEGMENT for n in ("split_read", "sql_over_groups")},
     "join_salted": f"""select p_brand as brand, count(*) as n, {_QTY} as qty
 from (select case when l_linenumber % 2 = 0 then 0 else l_partkey end as k, l_quantity from lineitem) l join part on k = p_partkey group by 1""",
     "join_semi_distinct": "select o_orderkey as orderkey from orders where o_orderkey in (select l_orderkey from lineitem)",
@@ -177,7 +184,7 @@ full join (select l_orderkey, count(*) as c from lineitem group by 1) l on k = l
     **{f"star_join_{n}": _STAR_ALL for n in ("stream", "late", "union")},
     "star_filtered_dims": f"select p_brand as brand, count(*) as n, {_QTY} as qty {_STAR} where o_orderpriority = '1-URGENT' and p_size < 20 and s_acctbal > 0 group by 1",
     "chain3": f"select c_mktsegment as segment, {_QTY} as qty {_CHAIN} group by 1",
-    **{f"chain4_{n}": _CHAIN4 for n in ("stream", "late")},
+    **{f"chain4_{n}": _CHAIN4 for n in ("stream", "late", "late_third")},
     "chain5_subchains": f"select r_name as region, {_QTY} as qty {_CHAIN} group by 1",
     **{n: _BUSHY for n in ("bushy4", "bushy4_right_deep", "replicated_multiway")},
     "block_get": f"select pos, o_custkey as custkey, o_orderpriority as priority from {_ORDERS_AT} where pos = 777",
@@ -237,5 +244,40 @@ select unnest([date_trunc('day', ts), date_trunc('day', ts) - interval 1 day]) a
     "stream_stateful": "select user_id, count(*) as n, max(value) as top from events group by 1",
     "udf_scalar": f"select l_returnflag as key, {_d('sum(round(l_extendedprice * (1 - l_discount), 4)::decimal(18,4))')} as value from lineitem group by 1",
     "udaf_weighted": "select l_returnflag as key, round(sum(l_discount * l_quantity) / sum(l_quantity), 4) as value from lineitem group by 1",
-    "udtf_blocks": f"select pos as key, o_orderpriority as value from {_ORDERS_AT} where pos % 1000 = 7",
+    "udtf_blocks": f"select pos as key, o_orderpriority as value from {_ORDERS_AT}",
+    "block_source_scan": f"select pos, o_orderpriority as priority from {_ORDERS_AT}",
+    "block_spans": f"select pos, o_orderkey as orderkey, o_custkey as custkey from {_ORDERS_AT}",
+    "stream_many_batches": "select user_id, count(*) as n, max(value) as top from events group by 1",
+    "late_join_auto": f"""select l_orderkey as orderkey, o_orderdate as orderdate, {_d(f'sum({_REV})')} as revenue, {_QTY} as qty,
+{_d('sum(l_tax::decimal(4,2))')} as tax from lineitem join orders on l_orderkey = o_orderkey where o_orderkey < 3 group by 1, 2""",
+    "pages_late_html": "select page_id, length(html)::bigint as len, md5(html) as digest from pages where page_id % 10 = 3",
+    "embeddings_late": "select vec_id, len(embedding)::bigint as n, round(embedding[1]::double, 4) as first from embeddings where label = 4",
+    "join_cross": "select n_name as nation, r_name as region from nation, region",
+    "join_theta": """select c_nationkey::bigint as nationkey, count(*) as n from supplier join (
+select c_nationkey, avg(c_acctbal::decimal(12,2)) as mean from customer group by 1) on s_acctbal::decimal(12,2) > mean group by 1""",
+    "join_lateral": """select c_custkey as custkey, o_orderkey as orderkey from customer left join (
+select o_custkey, o_orderkey from orders qualify row_number() over (partition by o_custkey order by o_totalprice desc, o_orderkey) <= 2) on c_custkey = o_custkey""",
+    "join_range_many": """
+with b as (select i as band, timestamp '1995-01-01' + to_days(i::int) as low, 1 as days from range(0, 3000) t(i) union all
+select 3000 + i, timestamp '1995-01-01' + to_days((i * 200)::int), 365 from range(0, 10) t(i))
+select band, count(*) as n from orders join b on o_orderdate >= low and o_orderdate < low + to_days(days) group by 1""",
+    "link_all": """
+select 'orders' as table_name, 'o_custkey' as fk, count(*) as n, count(distinct o_custkey) as keys from orders union all
+select 'lineitem', 'l_partkey', count(*), count(distinct l_partkey) from lineitem union all
+select 'lineitem', 'l_suppkey', count(*), count(distinct l_suppkey) from lineitem""",
+    "range_after_append": _checksum("o_orderkey", "o_totalprice", f"orders where o_orderdate >= timestamp '{w.Q4_LOW}' and o_orderdate < timestamp '{w.Q4_HIGH}'"),
+    "orc_group_scan": _checksum("o_custkey", "o_totalprice", "orders"),
+    "choose_fast_grid": _grid("select f, case when f > rs / rr then 'early' else 'late' end as choice from (select distinct f from g), r"),
+    "cost_blocks_table": _grid(
+        """
+select f, width, 'blocks' as phase, round(n / 1024 * (1 - pow(1 - f, 1024)) * 1024 * rs * width, 3) as cost from g, r union all
+select f, width, 'build', round(2 * f * n * rs * width + f * n * rh * width, 3) from g, r union all
+select f, width, 'output', round(f * n * rs * width, 3) from g, r"""
+    ),
+    "agg_shares": """select l_returnflag as flag, max(l_extendedprice::decimal(12,2))::double as price,
+-max({'p': l_extendedprice::decimal(12,2), 'o': -l_orderkey}).o as orderkey, count(*) as n from lineitem group by 1""",
+    "win_percent_rank": _win(f"round(percent_rank() {_WIN}), 6)"),
+    "win_cume_dist": _win(f"round(cume_dist() {_WIN}), 6)"),
+    "win_nth_value": _win(f"nth_value(o_orderkey, 2) {_WIN} rows between unbounded preceding and unbounded following)"),
+    "win_range": _win("count(*) over (partition by o_custkey order by date_diff('day', date '1990-01-01', o_orderdate::date) range between 90 preceding and current row)"),
 }

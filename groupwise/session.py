@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import re
 import tempfile
 import time
+import uuid
 import zipfile
 from dataclasses import dataclass
 from pathlib import Path
@@ -64,7 +67,36 @@ def shared_folder(spark: SparkSession) -> str:
     if named:
         return named
     checkpoints = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    return f"{checkpoints.rstrip('/')}/groupwise" if checkpoints else "/tmp/groupwise"
+    if checkpoints:
+        return f"{checkpoints.rstrip('/')}/groupwise"
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return "/tmp/groupwise"  # driver and executors are one process
+
+
+_scratch: dict[str, SparkSession] = {}
+
+
+def scratch(spark: SparkSession, kind: str) -> str:
+    """A new folder below the shared one for results of one run; it goes when the driver's Python ends."""
+    path = f"{shared_folder(spark)}/{kind}/{uuid.uuid4().hex}"
+    if not _scratch:
+        atexit.register(_clean)
+    _scratch[path] = spark
+    return path
+
+
+def discard(path: str) -> None:
+    """Remove a scratch folder whose readers are done."""
+    spark = _scratch.pop(path, None)
+    if spark is not None:
+        Files(spark).remove(path)
+
+
+def _clean() -> None:
+    with contextlib.suppress(Exception):  # the session may have ended first
+        for path in list(_scratch):
+            discard(path)
 
 
 class Files:
@@ -116,6 +148,23 @@ class Files:
                 total += f.getLen()
         return total
 
+    def copy(self, source: str, target: str) -> int:
+        """Copy the bytes of one file; returns how many."""
+        fs, p = self._at(source)
+        to, q = self._at(target)
+        self._jvm.org.apache.hadoop.fs.FileUtil.copy(fs, p, to, q, False, True, self._conf)
+        return to.getFileStatus(q).getLen()
+
+    def local(self, path: str) -> str:
+        """The path as Arrow's file systems take it: without the scheme of local files."""
+        return path.removeprefix("file://").removeprefix("file:")
+
+    def names(self, path: str) -> list[str]:
+        """Data files right under a folder."""
+        fs, p = self._at(path)
+        found = [s for s in fs.listStatus(p) if s.isFile()] if fs.exists(p) else []
+        return sorted(n for n in (s.getPath().getName() for s in found) if not n.startswith(("_", ".")))
+
     def folders(self, path: str) -> list[str]:
         fs, p = self._at(path)
         return sorted(s.getPath().getName() for s in fs.listStatus(p) if s.isDirectory()) if fs.exists(p) else []

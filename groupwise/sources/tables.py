@@ -100,9 +100,11 @@ def export_text(df: DataFrame, path: str, delimiter: str = "|") -> None:
 
 
 def copy_bytes(spark: SparkSession, source: str, target: str) -> int:
-    """Copy files without parsing them; returns the bytes copied."""
-    lines = spark.read.text(source)
-    lines.write.mode("overwrite").text(target)
+    """Copy the files of a folder byte by byte, without parsing them; returns the bytes copied.
+
+    The driver asks the file systems for it, file by file, as a copy command would.
+    """
     from ..session import Files
 
-    return Files(spark).size(target)
+    files = Files(spark)
+    return sum(files.copy(f"{source}/{name}", f"{target}/{name}") for name in files.names(source))

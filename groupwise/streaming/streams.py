@@ -2,45 +2,52 @@
 
 from __future__ import annotations
 
-import uuid
-
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from ..session import shared_folder
+from ..session import Files, scratch
 
 
-def events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The events file as a stream; event times become instants, which watermarks need."""
-    schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    raw = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
+def events_stream(spark: SparkSession, sf_dir: str, files_per_batch: int | None = None, glob: str = "events.parquet") -> DataFrame:
+    """The events files as a stream; event times become instants, which watermarks need."""
+    schema = spark.read.option("pathGlobFilter", glob).parquet(sf_dir).schema
+    reader = spark.readStream.schema(schema).option("pathGlobFilter", glob)
+    raw = (reader.option("maxFilesPerTrigger", files_per_batch) if files_per_batch else reader).parquet(sf_dir)
     return raw.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-def drain(stream: DataFrame, mode: str = "append") -> DataFrame:
+def drain(stream: DataFrame, mode: str = "append", key: list[str] | None = None) -> DataFrame:
     """Run a stream over what is there and return its result as a table in the shared folder.
 
-    Append results go to files; complete and update results are a few aggregates and are kept
-    by the last batch that wrote them.
+    Append results go to files.  A complete result is the last batch's.  An update result names the
+    rows that changed, so for each ``key`` the row of the last batch that has it counts.
     """
     spark = stream.sparkSession
-    folder = f"{shared_folder(spark)}/streams/{uuid.uuid4().hex}"
+    folder = scratch(spark, "streams")
     if mode == "append":
         q = stream.writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/state")
         q.outputMode("append").trigger(availableNow=True).start().awaitTermination()
         return spark.read.schema(stream.schema).parquet(f"{folder}/out")
+    if mode == "update" and not key:
+        raise ValueError("an update result needs the key of its rows")
 
     def keep(batch: DataFrame, number: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{folder}/out/{number:09d}")
+        batch.write.mode("overwrite").parquet(f"{folder}/out/batch={number}")
 
     q = stream.writeStream.foreachBatch(keep).option("checkpointLocation", f"{folder}/state").outputMode(mode)
     q.trigger(availableNow=True).start().awaitTermination()
-    from ..session import Files
-
-    done = Files(spark).folders(f"{folder}/out")
-    return spark.read.schema(stream.schema).parquet(f"{folder}/out/{done[-1]}") if done else spark.createDataFrame([], stream.schema)
+    done = sorted(int(f.split("=")[1]) for f in Files(spark).folders(f"{folder}/out") if f.startswith("batch="))
+    if not done:
+        return spark.createDataFrame([], stream.schema)
+    if mode == "complete":
+        return spark.read.schema(stream.schema).parquet(f"{folder}/out/batch={done[-1]}")
+    every = spark.read.schema(stream.schema).parquet(*[f"{folder}/out/batch={n}" for n in done])
+    number = F.regexp_extract(F.col("_metadata.file_path"), "/batch=([0-9]+)/", 1).cast("long")
+    rest = [c for c in stream.columns if c not in key]
+    last = every.withColumn("_gw_batch", number).groupBy(*key).agg(F.max_by(F.struct(*rest), "_gw_batch").alias("_gw_row"))
+    return last.select(*key, "_gw_row.*").select(*stream.columns)
 
 
 def tumbling(events: DataFrame, width: str = "1 day") -> DataFrame:
@@ -81,8 +88,6 @@ def enriched(events: DataFrame, customers: DataFrame) -> DataFrame:
 
 def delta_group(spark: SparkSession, events: DataFrame, folder: str, key: str = "user_id") -> DataFrame:
     """Each micro-batch becomes a sorted delta, named by its batch id; a batch sent twice is written once."""
-    from ..session import Files
-
     files = Files(spark)
 
     def write(batch: DataFrame, number: int) -> None:

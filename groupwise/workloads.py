@@ -9,11 +9,12 @@ from pyspark.sql import functions as F
 
 from .functions import encodings, udfs
 from .operators import aggregates, blocks, joins, layouts, materialize, multiway
-from .operators.groups import Store
+from .operators.groups import GroupSpec, Store
 from .operators.multiway import Dim
 from .plans import cost, graph
 from .plans.planner import Planner
-from .session import configure, shared_folder
+from .session import Files, configure, scratch, shared_folder
+from .sources.block_source import register
 from .sources.positions import assign_positions
 from .sources.tables import given, load, money, rate
 from .streaming import streams
@@ -184,6 +185,54 @@ def q4_residual(spark, sf_dir):
     return _q4_end(o.hint("merge").join(l, (F.col("o_orderkey") == F.col("l_orderkey")) & late, "left_semi"))
 
 
+def _plain(spark, sf_dir, layout: str) -> dict[str, DataFrame]:
+    """The tables without any groups: as given, or from row-wise files."""
+    configure(spark)
+    if layout == "given":
+        return {n: load(spark, sf_dir, n) for n in ("lineitem", "orders", "customer", "partsupp", "part", "supplier", "nation")}
+    return {n: _rows_of(spark, sf_dir, n) for n in ("lineitem", "orders", "customer", "partsupp", "part", "supplier", "nation")}
+
+
+def _rows_of(spark, sf_dir, table: str) -> DataFrame:
+    st = store(spark, sf_dir)
+    path, like = f"{st.root}/layouts/rows_{table}", load(spark, sf_dir, table)
+    with _LOCK:
+        if not st.files.exists(f"{path}/_done"):
+            layouts.write_row(like, path, like.columns[0])
+            st.files.write(f"{path}/_done", "row")
+    return layouts.read_row(spark, path, like, like.columns[0])
+
+
+def _q3_sql(t: dict[str, DataFrame]) -> DataFrame:
+    date = F.lit(Q3_DATE).cast("timestamp_ntz")
+    c = t["customer"].where(F.col("c_mktsegment") == SEGMENT).select("c_custkey")
+    o = t["orders"].where(F.col("o_orderdate") < date).select("o_orderkey", "o_custkey", "o_orderdate")
+    l = t["lineitem"].where(F.col("l_shipdate") > date).select("l_orderkey", "l_extendedprice", "l_discount")
+    return _q3_end(l.join(o, F.col("l_orderkey") == F.col("o_orderkey")).join(c, F.col("o_custkey") == F.col("c_custkey")))
+
+
+def _q4_sql(t: dict[str, DataFrame]) -> DataFrame:
+    l = t["lineitem"].where("l_returnflag = 'R'").select("l_orderkey")
+    return _q4_end(_q4_window(t["orders"]).join(l, F.col("o_orderkey") == F.col("l_orderkey"), "left_semi"))
+
+
+def _q9_sql(t: dict[str, DataFrame]) -> DataFrame:
+    d = t["lineitem"].join(t["orders"], F.col("l_orderkey") == F.col("o_orderkey"))
+    d = d.join(t["partsupp"], (F.col("l_partkey") == F.col("ps_partkey")) & (F.col("l_suppkey") == F.col("ps_suppkey")))
+    d = d.join(t["part"].where(F.col("p_name").contains(COLOUR)), F.col("ps_partkey") == F.col("p_partkey"))
+    d = d.join(t["supplier"], F.col("ps_suppkey") == F.col("s_suppkey")).join(t["nation"], F.col("s_nationkey") == F.col("n_nationkey"))
+    return _q9_end(d)
+
+
+def _unplanned(query, layout: str):
+    """A benchmark query as Spark's own optimizer runs it, over plain tables."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return query(_plain(spark, sf_dir, layout))
+
+    return run
+
+
 def q4_sequential(spark, sf_dir):
     configure(spark)
     o = _q4_window(load(spark, sf_dir, "orders"))
@@ -264,6 +313,18 @@ def q9_profit_auto(spark, sf_dir):
     return _q9_end(planner.to_df(planner.plan()))
 
 
+def late_join_auto(spark, sf_dir):
+    """Lines of a few orders: the planner fetches the wide columns of the lines by position, behind the join."""
+    g = graph.from_sql(
+        "SELECT l_extendedprice, l_discount, l_quantity, l_tax, o_orderdate FROM lineitem, orders WHERE l_orderkey = o_orderkey AND o_orderkey < 3"
+    )
+    p = Planner(store(spark, sf_dir), g, blocks={"lineitem": block_path(spark, sf_dir, "lineitem")})
+    d = p.to_df(p.plan())
+    return d.groupBy(F.col("l_orderkey").alias("orderkey"), F.col("o_orderdate").alias("orderdate")).agg(
+        _dec(F.sum(_revenue())).alias("revenue"), _dec(F.sum(money("l_quantity"))).alias("qty"), _dec(F.sum(rate("l_tax"))).alias("tax")
+    )
+
+
 def q9_profit_sequential(spark, sf_dir):
     configure(spark)
     t = {n: load(spark, sf_dir, n) for n in Q9_TABLES}
@@ -316,6 +377,20 @@ def docs_late_text(spark, sf_dir):
     return got.select("doc_id", F.char_length("text").cast("bigint").alias("len"), F.md5("text").alias("digest"))
 
 
+def pages_late_html(spark, sf_dir):
+    path = block_path(spark, sf_dir, "pages", 64)
+    rows = blocks.decode(spark, path, ["page_id", "url"]).where("page_id % 10 = 3")
+    got = blocks.fetch(rows.select("pos", "page_id"), path, ["html"])
+    return got.select("page_id", F.char_length("html").cast("bigint").alias("len"), F.md5("html").alias("digest"))
+
+
+def embeddings_late(spark, sf_dir):
+    path = block_path(spark, sf_dir, "embeddings", 64)
+    rows = blocks.decode(spark, path, ["vec_id", "label"]).where("label = 4")
+    got = blocks.fetch(rows.select("pos", "vec_id"), path, ["embedding"])
+    return got.select("vec_id", F.size("embedding").cast("bigint").alias("n"), F.round(F.element_at("embedding", 1).cast("double"), 4).alias("first"))
+
+
 def docs_label_join(spark, sf_dir):
     configure(spark)
     d, l = given(spark, sf_dir, "documents").select("doc_id", "source", "n_chars"), given(spark, sf_dir, "labels")
@@ -421,6 +496,40 @@ def join_interval(spark, sf_dir):
     return joins.interval_join(a, b, ("cu", "pu"), "ct", "pt", 1).select("click_id", "purchase_id")
 
 
+def join_cross(spark, sf_dir):
+    """Every nation with every region: a join without a condition, for tables of a few rows."""
+    configure(spark)
+    n, r = load(spark, sf_dir, "nation"), load(spark, sf_dir, "region")
+    return joins.theta_join(n, r, F.lit(True)).select(F.col("n_name").alias("nation"), F.col("r_name").alias("region"))
+
+
+def join_theta(spark, sf_dir):
+    """Suppliers that are richer than a nation's mean customer, counted by nation."""
+    configure(spark)
+    mean = load(spark, sf_dir, "customer").groupBy("c_nationkey").agg(F.avg(money("c_acctbal")).alias("mean"))
+    s = load(spark, sf_dir, "supplier").select("s_suppkey", money("s_acctbal").alias("bal"))
+    return joins.theta_join(s, mean, F.col("bal") > F.col("mean")).groupBy(F.col("c_nationkey").cast("bigint").alias("nationkey")).agg(F.count(F.lit(1)).alias("n"))
+
+
+def join_lateral(spark, sf_dir):
+    """The two dearest orders of each customer; customers without one stay."""
+    configure(spark)
+    c = load(spark, sf_dir, "customer").select("c_custkey")
+    o = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", "o_totalprice")
+    d = joins.lateral_top(c, o, ("c_custkey", "o_custkey"), [F.desc("o_totalprice"), F.asc("o_orderkey")], 2)
+    return d.select(F.col("c_custkey").alias("custkey"), F.col("o_orderkey").alias("orderkey"))
+
+
+def join_range_many(spark, sf_dir):
+    """Bands of one day and of one year, thousands in all: points look into cells of each band's own size."""
+    configure(spark)
+    day = spark.range(0, 3000).select(F.col("id").alias("band"), F.expr("timestamp_ntz'1995-01-01' + make_interval(0, 0, 0, cast(id as int))").alias("low"), F.lit(1).alias("days"))
+    year = spark.range(3000, 3010).select(F.col("id").alias("band"), F.expr("timestamp_ntz'1995-01-01' + make_interval(0, 0, 0, cast((id - 3000) * 200 as int))").alias("low"), F.lit(365).alias("days"))
+    bands = day.unionByName(year).withColumn("high", F.expr("low + make_interval(0, 0, 0, days)"))
+    o = load(spark, sf_dir, "orders").select("o_orderdate")
+    return joins.range_join(o, bands, "o_orderdate", "low", "high").groupBy("band").agg(F.count(F.lit(1)).alias("n"))
+
+
 # ---- stars and chains --------------------------------------------------------------------------
 
 
@@ -484,6 +593,13 @@ def chain4_late(spark, sf_dir):
     return _chain4_end(blocks.fetch(d, path, ["l_quantity"], pos="l_pos"))
 
 
+def chain4_late_third(spark, sf_dir):
+    """The third table's balance is looked up behind the meeting, for the customers that are left."""
+    return _chain4_end(
+        multiway.chain4(store(spark, sf_dir), "lineitem", "orders", "customer", "nation", columns_a=("l_quantity",), columns_c=("c_acctbal",), missing_c="late")
+    )
+
+
 def chain5_subchains(spark, sf_dir):
     return _qty(multiway.chain(store(spark, sf_dir), ["lineitem", "orders", "customer", "nation", "region"]), "r_name", "region")
 
@@ -570,6 +686,24 @@ def block_index_counts(spark, sf_dir):
     return blocks.summary(spark, block_path(spark, sf_dir, "orders")).select("column_name", F.col("blocks").cast("bigint").alias("blocks"), F.col("n").cast("bigint").alias("n"))
 
 
+def block_spans(spark, sf_dir):
+    """Each span of the orders read on its own, as the tasks of a cluster would, and stacked again."""
+    from functools import reduce
+
+    path = block_path(spark, sf_dir, "orders")
+    total = blocks.index(spark, path, "o_orderkey").agg(F.sum("n_values")).first()[0] or 0
+    parts = [blocks.read_span(spark, path, ["o_orderkey", "o_custkey"], x) for x in blocks.spans(spark, path, "o_orderkey", max(1, total // 4))]
+    return reduce(DataFrame.unionByName, parts).select("pos", F.col("o_orderkey").alias("orderkey"), F.col("o_custkey").alias("custkey"))
+
+
+def block_source_scan(spark, sf_dir):
+    """A column's blocks through the data source."""
+    register(spark)
+    path = block_path(spark, sf_dir, "orders")
+    d = spark.read.format("columnblocks").option("path", Files(spark).local(f"{path}/o_orderpriority")).load()
+    return d.select("pos", F.col("value").alias("priority"))
+
+
 def rle_roundtrip(spark, sf_dir):
     """Flags of all lines, encoded as runs, decoded, and counted."""
     col = blocks.column(spark, block_path(spark, sf_dir, "lineitem"), "l_returnflag")
@@ -612,8 +746,6 @@ def _batched(spark, sf_dir, compacted: bool) -> DataFrame:
     rows = whole.base("lineitem").withColumn("part", F.col("l_orderkey") % 4)
     with _LOCK:
         if name not in st.groups or len(st.groups[name].deltas) < 3 and not compacted:
-            from .operators.groups import GroupSpec
-
             columns = tuple(c for c in rows.columns if c != "part")
             st._write(GroupSpec("lineitem", "base", ("l_orderkey", "l_pos"), columns), rows.where("part = 0"))
             for i in (1, 2, 3):
@@ -639,6 +771,80 @@ def sorted_group_by(spark, sf_dir):
     return d.withColumnRenamed("o_custkey", "custkey")
 
 
+def link_all(spark, sf_dir):
+    """A link group for each foreign key of the orders and the lines, counted from the groups themselves."""
+    st = store(spark, sf_dir)
+    parts = []
+    with _LOCK:
+        for table in ("orders", "lineitem"):
+            for g in st.build_all_links(table):
+                d = st.read(g).select(F.col(g.sort_key[0]).alias("k"))
+                parts.append(d.agg(F.count(F.lit(1)).alias("n"), F.countDistinct("k").alias("keys")).select(F.lit(g.table).alias("table_name"), F.lit(g.sort_key[0]).alias("fk"), "n", "keys"))
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
+
+
+def _own_store(spark, sf_dir, name: str, build) -> Store:
+    """A store of its own for a workload that changes groups; built once a session."""
+    st = Store(spark, sf_dir, home=f"{shared_folder(spark)}/{name}")
+    with _LOCK:
+        if not st.files.exists(f"{st.root}/_done"):
+            build(st)
+            st.files.write(f"{st.root}/_done", name)
+            st.reload()
+    return st
+
+
+def range_after_append(spark, sf_dir):
+    """A range group read by its folders after two batches have come in."""
+    o = load(spark, sf_dir, "orders")
+
+    def build(st: Store) -> None:
+        st._write(GroupSpec("orders", "base", ("o_orderkey",), tuple(o.columns), st.buckets), o.where("o_orderkey % 3 = 0"))
+        st.build_range("orders", "o_orderdate", ("o_totalprice",))
+        for i in (1, 2):
+            st.append("orders", o.where(f"o_orderkey % 3 = {i}"), str(i))
+
+    st = _own_store(spark, sf_dir, "appended", build)
+    return _checksum(st.read_range(st.groups["orders__range__o_orderdate"], Q4_LOW, Q4_HIGH), "o_orderkey", "o_totalprice")
+
+
+def split_read(spark, sf_dir):
+    """A group split until each bucket is below a few kilobytes, merged with a neighbour of the old number of buckets."""
+    whole = store(spark, sf_dir)
+
+    def build(st: Store) -> None:
+        for t in ("orders", "customer"):
+            base = whole.base(t)
+            st._write(GroupSpec(t, "base", (base.columns[0],), tuple(base.columns), st.buckets), base)
+        st.build_link("orders", "o_custkey", ("o_totalprice",))
+        st.split("orders__link__o_custkey", max_bucket=max(1024, st.groups["orders__link__o_custkey"].bytes // 24))
+
+    st = _own_store(spark, sf_dir, "split", build)
+    c = st.base("customer").where(F.col("c_mktsegment") == SEGMENT)
+    return _segment_end(joins.merge_sorted(st.ordered("orders", "o_custkey", ("o_totalprice",)), c, [("o_custkey", "c_custkey")]))
+
+
+def orc_group_scan(spark, sf_dir):
+    """The same group in another file layout."""
+    st = _own_store(spark, sf_dir, "orc", lambda st: st.build_base("orders", layout="orc"))
+    return _checksum(st.base("orders"), "o_custkey", "o_totalprice")
+
+
+def sql_over_groups(spark, sf_dir):
+    """SQL text over views of the groups."""
+    st = store(spark, sf_dir)
+    st.ensure("orders", "o_custkey", ("o_totalprice",))
+    st.ensure("customer", "c_custkey")
+    st.views(["orders", "customer"], "gw_")
+    return spark.sql(
+        "SELECT CAST(c_nationkey AS BIGINT) AS nationkey, count(*) AS n, CAST(CAST(sum(CAST(o_totalprice AS DECIMAL(12,2))) AS DECIMAL(18,4)) AS DOUBLE) AS total "
+        f"FROM gw_orders_by_o_custkey JOIN gw_customer ON o_custkey = c_custkey WHERE c_mktsegment = '{SEGMENT}' GROUP BY 1"
+    )
+
+
 # ---- the cost model ----------------------------------------------------------------------------
 
 GRID_F, GRID_L, GRID_ROWS = (1e-6, 1e-5, 1e-4, 1e-2, 1.0), (4.0, 8.0, 32.0, 2410.0), 1e6
@@ -662,6 +868,25 @@ def choose_grid(spark, sf_dir):
     return spark.createDataFrame(rows, "f double, width double, phase string, choice string")
 
 
+def choose_fast_grid(spark, sf_dir):
+    """The rule of thumb next to the whole decision."""
+    rows = [(f, cost.choose_fast(f, R)) for f in GRID_F]
+    return spark.createDataFrame(rows, "f double, choice string")
+
+
+def cost_blocks_table(spark, sf_dir):
+    """Reading by whole blocks, building a group, and writing a result."""
+    rows = []
+    for f in GRID_F:
+        for width in GRID_L:
+            rows += [
+                (f, width, "blocks", round(cost.random_blocks(f, GRID_ROWS, 1024, [width], R), 3)),
+                (f, width, "build", round(cost.build_group(f * GRID_ROWS, [width], R), 3)),
+                (f, width, "output", round(cost.output(f * GRID_ROWS, [width], R), 3)),
+            ]
+    return spark.createDataFrame(rows, "f double, width double, phase string, cost double")
+
+
 # ---- operators around the methods --------------------------------------------------------------
 
 
@@ -701,13 +926,16 @@ def agg_approx_distinct(spark, sf_dir):
 
 
 def agg_two_phase(spark, sf_dir):
-    """Distinct parts of each flag, gathered by shares of a flag's rows first."""
-    l = _l(spark, sf_dir).select(F.col("l_returnflag").alias("flag"), "l_partkey", "l_orderkey")
-    d = aggregates.two_phase(
-        l, ["flag"], [F.collect_set("l_partkey").alias("s"), F.count(F.lit(1)).alias("c")],
-        [F.size(F.array_distinct(F.flatten(F.collect_list("s")))).cast("bigint").alias("parts"), F.sum("c").alias("n")],
-    )
-    return d
+    """Distinct parts and lines of each flag: pairs first, then counts, so no task holds a flag's parts."""
+    d = aggregates.distinct_counts(_l(spark, sf_dir), ["l_returnflag"], "l_partkey")
+    return d.select(F.col("l_returnflag").alias("flag"), F.col("values").alias("parts"), F.col("rows").alias("n"))
+
+
+def agg_shares(spark, sf_dir):
+    """The largest line of each flag with its order, by shares of a flag's rows first."""
+    l = _l(spark, sf_dir).select(F.col("l_returnflag").alias("flag"), F.struct(money("l_extendedprice").alias("p"), (-F.col("l_orderkey")).alias("o")).alias("x"))
+    d = aggregates.two_phase(l, ["flag"], [F.max("x").alias("x"), F.count(F.lit(1)).alias("c")], [F.max("x").alias("x"), F.sum("c").alias("n")])
+    return d.select("flag", F.col("x.p").cast("double").alias("price"), (-F.col("x.o")).cast("bigint").alias("orderkey"), "n")
 
 
 def agg_percentile(spark, sf_dir):
@@ -735,6 +963,27 @@ def win_ntile(spark, sf_dir):
     return _win(spark, sf_dir, lambda w: F.ntile(4).over(w).cast("bigint"))
 
 
+def win_percent_rank(spark, sf_dir):
+    return _win(spark, sf_dir, lambda w: F.round(F.percent_rank().over(w), 6))
+
+
+def win_cume_dist(spark, sf_dir):
+    return _win(spark, sf_dir, lambda w: F.round(F.cume_dist().over(w), 6))
+
+
+def win_nth_value(spark, sf_dir):
+    return _win(spark, sf_dir, lambda w: F.nth_value("o_orderkey", 2).over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)))
+
+
+def win_range(spark, sf_dir):
+    """Orders of the same customer within the ninety days before, by values instead of rows."""
+    days = F.datediff("o_orderdate", F.lit("1990-01-01").cast("date"))
+    w = Window.partitionBy("o_custkey").orderBy("gw_day").rangeBetween(-90, 0)
+    return _o(spark, sf_dir).withColumn("gw_day", days).select(
+        F.col("o_custkey").alias("custkey"), F.col("o_orderkey").alias("orderkey"), F.count(F.lit(1)).over(w).alias("value")
+    )
+
+
 def topk_per_group(spark, sf_dir):
     w = Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
     d = _o(spark, sf_dir).select(F.col("o_custkey").alias("custkey"), F.col("o_orderkey").alias("orderkey"), F.row_number().over(w).cast("bigint").alias("value"))
@@ -847,16 +1096,26 @@ def stream_static_join(spark, sf_dir):
 
 def stream_delta_group(spark, sf_dir):
     configure(spark)
-    import uuid
-
-    folder = f"{shared_folder(spark)}/streams/{uuid.uuid4().hex}"
+    folder = scratch(spark, "streams")
     d = streams.delta_group(spark, streams.events_stream(spark, sf_dir), folder)
     return d.groupBy("user_id").agg(F.count(F.lit(1)).alias("n"), _dec(F.sum(F.col("value").cast("decimal(18,4)"))).alias("total"))
 
 
 def stream_stateful(spark, sf_dir):
     configure(spark)
-    return streams.drain(streams.running_totals(streams.events_stream(spark, sf_dir)), "update")
+    return streams.drain(streams.running_totals(streams.events_stream(spark, sf_dir)), "update", ["user_id"])
+
+
+def stream_many_batches(spark, sf_dir):
+    """State over many micro-batches: the events in ten files, one a batch."""
+    configure(spark)
+    folder = f"{store(spark, sf_dir).root}/events_files"
+    st = store(spark, sf_dir)
+    with _LOCK:
+        if not st.files.exists(f"{folder}/_SUCCESS"):
+            given(spark, sf_dir, "events").repartitionByRange(10, "ts").write.mode("overwrite").parquet(folder)
+    events = streams.events_stream(spark, folder, 1, "*.parquet")
+    return streams.drain(streams.running_totals(events), "update", ["user_id"])
 
 
 # ---- python functions --------------------------------------------------------------------------
@@ -875,5 +1134,4 @@ def udaf_weighted(spark, sf_dir):
 def udtf_blocks(spark, sf_dir):
     path = block_path(spark, sf_dir, "orders")
     b = blocks.column(spark, path, "o_orderpriority").select("start_pos", "payload")
-    rows = b.lateralJoin(udfs.BlockRows(F.col("start_pos").outer(), F.col("payload").outer()))
-    return rows.where("pos % 1000 = 7").select(F.col("pos").alias("key"), "value")
+    return udfs.BlockRows(b.asTable()).select(F.col("pos").alias("key"), "value")

@@ -387,3 +387,229 @@ def test_bucket_count_follows_the_size():
     from groupwise.operators.groups import buckets_for
 
     assert buckets_for(0) == 8 and buckets_for(10 << 40) == 1 << 15
+
+
+# ---- what large inputs need ----
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_fetch_sends_positions_only(spark, tmp_path):
+    """The second column's fetch must not carry the first one, nor what the rows hold."""
+    path = f"{tmp_path}/b"
+    wide = "x" * 1000
+    blocks.write(spark.createDataFrame([(i, f"{wide}{i}", f"{i}{wide}") for i in range(64)], "pos long, a string, b string"), path, 8)
+    want = spark.createDataFrame([(9, "tag"), (9, "again"), (63, "end"), (64, "none"), (None, "null")], "pos long, payload string")
+    d = blocks.fetch(want, path, ["a", "b"])
+    assert rows(d.select("pos", "payload", F.right("a", F.lit(2)).alias("a"), F.left("b", F.lit(2)).alias("b"))) == rows(
+        spark.createDataFrame([(9, "tag", "x9", "9x"), (9, "again", "x9", "9x"), (63, "end", "63", "63")], "pos long, payload string, a string, b string")
+    )
+    spread = [l for l in plan_of(d).split("\n") if "BroadcastExchange" in l]
+    assert spread and all("payload#" not in l and "a#" not in l for l in spread)
+    assert blocks.touched(want, path).count() == 3
+
+
+def test_block_rows_follow_the_widths(spark, tmp_path):
+    path = f"{tmp_path}/b"
+    blocks.write(spark.createDataFrame([(i, "y" * 50_000) for i in range(100)], "pos long, s string"), path)
+    k = blocks.meta(spark, path)["k"]
+    assert 10 <= k <= 25 and blocks.index(spark, path, "s").count() == -(-100 // k)
+    r = blocks.summary(spark, path).first()
+    assert (r.n, r.raw_bytes, r.distinct_hint, r.least) == (100, 5_000_000, 1, "y" * 50_000)
+
+
+def test_damaged_blocks_fail_on_reading(spark, tmp_path):
+    path = f"{tmp_path}/b"
+    blocks.write(spark.createDataFrame([(i, i) for i in range(20)], "pos long, v int"), path, 5)
+    good = spark.read.parquet(f"{path}/v").cache()
+    good.count()
+    good.withColumn("payload", F.when(F.col("block_no") == 2, F.transform("payload", lambda x: x + 1)).otherwise(F.col("payload"))).write.mode("overwrite").parquet(f"{path}/bad")
+    import shutil
+
+    shutil.rmtree(f"{path}/v")
+    shutil.move(f"{path}/bad", f"{path}/v")
+    spark.catalog.clearCache()
+    assert [r[0] for r in blocks.damaged(spark, path, "v").collect()] == [2]
+    assert blocks.get(spark, path, "v", 3, check=True).first()["value"] == 3
+    for read in (lambda: blocks.get(spark, path, "v", 11, check=True), lambda: blocks.decode(spark, path, check=True)):
+        with pytest.raises(Exception, match="damaged block of v: 2"):
+            read().collect()
+
+
+def test_spans_read_their_blocks_only(spark, tmp_path):
+    path = f"{tmp_path}/b"
+    blocks.write(spark.createDataFrame([(i, i * 2) for i in range(100)], "pos long, v int"), path, 4)
+    d = blocks.read_span(spark, path, ["v"], (41, 50))
+    assert rows(d) == [(i, i * 2) for i in range(41, 50)]
+    text = plan_of(d).replace(" ", "")
+    assert "GreaterThanOrEqual(block_no,10),LessThanOrEqual(block_no,12)" in text
+    assert "EqualTo(block_no,10)" in plan_of(blocks.get(spark, path, "v", 41)).replace(" ", "")
+
+
+def test_many_bands_meet_in_cells(spark):
+    import random
+
+    rng = random.Random(1)
+    t0 = datetime.datetime(2000, 1, 1)
+    at = lambda s: t0 + datetime.timedelta(seconds=s)
+    points = [(i, at(rng.randrange(10**6))) for i in range(300)]
+    bands = [(i, at(low := rng.randrange(10**6)), at(low + rng.choice((1, 60, 5000, 400_000)))) for i in range(400)] + [(400, at(5), at(5)), (401, None, at(9))]
+    p = spark.createDataFrame(points, "p long, t timestamp_ntz")
+    b = spark.createDataFrame(bands, "b long, low timestamp_ntz, high timestamp_ntz")
+    d = joins.range_join(p, b, "t", "low", "high")
+    assert "NestedLoop" not in plan_of(d) and "Cartesian" not in plan_of(d)
+    want = sorted((i, j) for i, x in points for j, lo, hi in bands if lo and lo <= x < hi)
+    assert sorted(map(tuple, d.select("p", "b").collect())) == want
+    few = joins.range_join(p, b.limit(50), "t", "low", "high")
+    assert few.count() == sum(lo <= x < hi for _, x in points for _, lo, hi in bands[:50])
+
+
+def test_as_of_over_many_steps(spark):
+    import random
+
+    rng = random.Random(2)
+    t0 = datetime.datetime(2000, 1, 1)
+    at = lambda: t0 + datetime.timedelta(hours=rng.randrange(500))
+    left = [(i, rng.choice("ab"), at()) for i in range(200)] + [(200, "c", at()), (201, None, at())]
+    right = [(rng.choice("ab"), at(), v) for v in range(40)] + [("c", t0 + datetime.timedelta(days=99), 7), ("a", at(), None)]
+    d = joins.as_of(spark.createDataFrame(left, "id long, k string, t timestamp_ntz"), spark.createDataFrame(right, "k string, rt timestamp_ntz, v long"), "k", "t", "rt", "v", "last")
+    for r in d.collect():
+        seen = [(t, v) for k, t, v in right if k == r.k and v is not None and t <= r.t]
+        assert r["last"] == (max(seen)[1] if seen else None)
+    assert d.count() == len(left)
+
+
+def test_update_results_of_many_batches(spark, tmp_path):
+    """Users of earlier batches stay, and the last state of each counts."""
+    from groupwise.streaming import streams
+
+    e = tables.given(spark, SF, "events")
+    e.repartitionByRange(7, "ts").write.parquet(f"{tmp_path}/events")
+    s = streams.events_stream(spark, str(tmp_path) + "/events", 1, "*.parquet")
+    out = rows(streams.drain(streams.running_totals(s), "update", ["user_id"]).select("user_id", "n"))
+    assert out == rows(e.groupBy("user_id").agg(F.count(F.lit(1)).alias("n")))
+    with pytest.raises(ValueError):
+        streams.drain(streams.running_totals(s), "update")
+
+
+def test_range_groups_follow_their_table(spark, tmp_path):
+    st = Store(spark, SF, home=str(tmp_path))
+    o = tables.load(spark, SF, "orders")
+    st._write(GroupSpec("orders", "base", ("o_orderkey",), tuple(o.columns)), o.where("o_orderkey % 2 = 0"))
+    g = st.build_range("orders", "o_orderdate")
+    st.append("orders", o.where("o_orderkey % 2 = 1"), "1")
+    low, high = "1990-01-01", "2010-01-01"
+    assert rows(st.read_range(g, low, high).select(*o.columns)) == rows(o)
+    done = st.compact(g.name)
+    assert not done.deltas and done.version == 1 and rows(st.read_range(done, low, high).select(*o.columns)) == rows(o)
+    before = st.groups[g.name].version
+    old = st.read(st.groups[g.name])
+    assert st.build_range("orders", "o_orderdate").version == before + 1
+    assert old.count() == o.count()  # plans made before a rebuild can still be run
+    st.build_range("orders", "o_orderdate")
+    assert len(st.files.folders(f"{st.root}/{g.name}")) == 2
+    before = st.groups["orders__base__o_orderkey"]
+    split = st.split(before.name, max_bucket=before.bytes // 40)
+    assert split.buckets == 64 and rows(st.base("orders").select(*o.columns)) == rows(o)
+
+
+def test_views(spark, store):
+    store.ensure("orders", "o_custkey")
+    names = store.views(["orders"], "v_")
+    assert {"v_orders", "v_orders_by_o_custkey"} <= set(names)
+    assert spark.sql("SELECT count(*) FROM v_orders").first()[0] == tables.given(spark, SF, "orders").count()
+
+
+# ---- the planner's later steps ----
+
+
+def test_flattened_plans_give_the_same_rows(spark, store):
+    p = Planner(store, w.q9_graph(), replicate_limit=2000)
+    want = rows(w.q9_profit_plan_chain(spark, SF))
+    edge = next(e for e in p.graph.edges if (e.dim, e.fact) == ("partsupp", "lineitem"))
+    lines = p.best(frozenset(["lineitem", "orders"]))
+    changed = 0
+    for inner in p._stars(frozenset(["partsupp", "part", "supplier", "nation"]), "partsupp"):
+        raw = p._meet([lines, inner], [edge])
+        flat = p.flatten(raw)
+        assert flat.rounds < raw.rounds and flat.cost < raw.cost and flat.tables == raw.tables
+        assert set(flat.key) <= set(inner.key) and len(flat.parts) == 3  # the supplies' own scan is spare
+        for n in (raw, flat):
+            assert rows(w._q9_end(p.to_df(n))) == want, n.describe()
+        changed += 1
+    assert changed == 1
+    every = list(p.forms(frozenset(p.graph.tables)))
+    assert p.plan().cost == min(n.cost for n in every)
+    # A round on the row key of the lines cannot take in one on the order's customer.
+    q = Planner(store, graph.from_sql(GRAPHS["star"]), replicate_limit=0)
+    for n in q.candidates(frozenset(q.graph.tables)):
+        assert rows(q.to_df(q.flatten(n)).select("l_quantity", "p_brand")) == rows(q.to_df(n).select("l_quantity", "p_brand"))
+
+
+def test_planning_runs_no_job(spark, store):
+    g = w.q9_graph()
+    Planner(store, g).to_df(Planner(store, g).plan())  # builds what is missing
+    tracker = spark.sparkContext.statusTracker()
+    spark.sparkContext.setJobGroup("planning", "planning")
+    p = Planner(store, g)
+    p.plan(), p.explain()
+    assert not tracker.getJobIdsForGroup("planning")
+    spark.sparkContext.setJobGroup("", "")
+
+
+def test_late_columns_by_table(spark, store):
+    path = w.block_path(spark, SF, "lineitem")
+    sql = "SELECT l_extendedprice, l_tax, o_orderdate FROM lineitem, orders WHERE l_orderkey = o_orderkey"
+    few = Planner(store, graph.from_sql(sql + " AND o_orderkey < 4"), blocks={"lineitem": path})
+    assert few.late(few.plan()) == {"lineitem": ("l_extendedprice", "l_tax")} and "l_tax" in few.explain()
+    every = Planner(store, graph.from_sql(sql), blocks={"lineitem": path})
+    assert every.late(every.plan()) == {}
+    for p in (few, every):
+        plain = Planner(store, p.graph)
+        columns = ["l_extendedprice", "l_tax", "o_orderdate"]
+        assert rows(p.to_df(p.plan()).select(*columns)) == rows(plain.to_df(plain.plan()).select(*columns))
+
+
+def test_the_late_workload_is_late(spark):
+    plan = plan_of(w.late_join_auto(spark, SF))
+    assert "blocks/lineitem" in plan
+
+
+def test_estimates_from_the_manifest(store):
+    base = store.ensure("orders", "o_orderkey")
+    bounds = dict(base.bounds)
+    top = bounds["o_orderkey"][-1]
+    assert base.rows == store.read(base).count() and dict(base.widths)["o_orderkey"] == 8.0
+    assert stats.estimate(f"o_orderkey < {top / 4}", bounds) == pytest.approx(0.25, abs=0.05)
+    assert stats.estimate(f"o_orderkey >= {top / 4} and o_orderkey < {top / 2}", bounds) == pytest.approx(0.25, abs=0.05)
+    assert stats.estimate(None, bounds) == 1.0 and stats.estimate("o_orderkey > 1e12", bounds) == 0.0
+
+
+def test_advice_from_what_queries_read(spark, tmp_path):
+    st = Store(spark, SF, home=str(tmp_path))
+    p = Planner(st, graph.from_sql("SELECT o_totalprice, c_mktsegment FROM orders, customer WHERE o_custkey = c_custkey"))
+    for _ in range(4):
+        p.to_df(p.plan())
+    a = Advisor(st, horizon=200)
+    assert a.learn() >= 4 and "o_custkey" in {s.by for s in a.log if s.table == "orders"}
+    st.build_range("orders", "o_orderdate")
+    assert a.evict() == ["orders__range__o_orderdate"]
+
+
+def test_joiners_with_their_own_function(spark):
+    from groupwise.operators.multiway import MultiJoin
+
+    m = MultiJoin()
+    a = m.add_input("a", spark.range(5).toDF("x"))
+    b = m.add_input("b", spark.range(5).toDF("y"))
+    out = m.result(m.add_join([a, b], [], fn=lambda l, r: l.join(F.broadcast(r), F.col("x") < F.col("y"))))
+    assert out.count() == 10
+
+
+def test_bytes_are_copied(spark, tmp_path):
+    tables.export_text(tables.given(spark, SF, "orders"), f"{tmp_path}/o")
+    n = tables.copy_bytes(spark, f"{tmp_path}/o", f"{tmp_path}/c")
+    a, b = ({f.name: f.read_bytes() for f in (tmp_path / x).glob("part-*")} for x in ("o", "c"))
+    assert a == b and n == sum(map(len, a.values()))
