@@ -3,14 +3,13 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
-from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import RollingHash, cut, release, sliding_min, text_or_empty
+from .common import RollingHash, cut, release, running, sliding_min, text_or_empty
 from .decontam import suffix_array
 
 LENGTH = 100
@@ -58,13 +57,17 @@ def anchors_of(raw: np.ndarray, offsets: np.ndarray, length: int, roll: RollingH
 
 
 def pack(row: np.ndarray, start: np.ndarray, count: np.ndarray) -> np.ndarray:
-    """19 bits of the text's hash, 36 of the start, 8 of the number of starts."""
-    return ((row.view(np.uint64) >> np.uint64(45)) << np.uint64(44) | start.astype(np.uint64) << np.uint64(8) | count.astype(np.uint64)).view(np.int64)
+    """26 bits of the text's hash, 31 of the start (no string of Spark is longer), 7 of the number of starts."""
+    return ((row.view(np.uint64) >> np.uint64(38)) << np.uint64(38) | start.astype(np.uint64) << np.uint64(7) | count.astype(np.uint64)).view(np.int64)
+
+
+#: The packed fields: shifts and masks.
+ROW_AT, START_AT, START_MASK, COUNT_MASK = 38, 7, (1 << 31) - 1, 127
 
 
 def _row(c: Column) -> Column:
-    """The 19 bits of a text's hash that locations carry."""
-    return F.shiftrightunsigned(F.xxhash64(c), 45)
+    """The 26 bits of a text's hash that locations carry."""
+    return F.shiftrightunsigned(F.xxhash64(c), ROW_AT)
 
 
 def _scan(docs: DataFrame, length: int) -> DataFrame:
@@ -209,8 +212,8 @@ def _spans_of_bucket(length: int):
         texts = table.column("text").to_pylist()
         ids = table.column("doc_id").to_pylist()
         loc = table.column("loc").to_numpy().view(np.uint64)
-        row = (loc >> np.uint64(44)).astype(np.int64)
-        start = ((loc >> np.uint64(8)) & np.uint64((1 << 36) - 1)).astype(np.int64)
+        row = (loc >> np.uint64(ROW_AT)).astype(np.int64)
+        start = ((loc >> np.uint64(START_AT)) & np.uint64(START_MASK)).astype(np.int64)
         pairs = sorted({(i is not None, i, r) for i, r in zip(ids, row.tolist())}, key=lambda x: (x[0], x[1] if x[0] else 0, x[2]))
         rank = {p: k for k, p in enumerate(pairs)}
         doc_rank = np.array([rank[(i is not None, i, r)] for i, r in zip(ids, row.tolist())], np.int64)
@@ -238,38 +241,42 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     distinct = runs.groupBy("anchor", "region").agg(F.min(F.struct("doc_id", "loc")).alias("first"), F.count(F.lit(1)).alias("copies"))
     # Equal regions after the first are covered as a whole.
     d = cut(distinct.where(F.col("copies") > 1).select(F.col("anchor").alias("a"), F.col("region").alias("r"), "first"))
-    start = F.shiftrightunsigned("loc", 8).bitwiseAND((1 << 36) - 1)
-    count = F.col("loc").bitwiseAND(255)
+    start = F.shiftrightunsigned("loc", START_AT).bitwiseAND(START_MASK)
+    count = F.col("loc").bitwiseAND(COUNT_MASK)
     copies = runs.join(d, (F.col("anchor") == F.col("a")) & (F.col("region") == F.col("r"))).where(
         ~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("loc") == F.col("first.loc")))
-    ).select("doc_id", F.shiftrightunsigned("loc", 44).alias("row"), start.alias("start"), (start + count + (length - 1)).alias("end"))
+    ).select("doc_id", F.shiftrightunsigned("loc", ROW_AT).alias("row"), start.alias("start"), (start + count + (length - 1)).alias("end"))
     # A window can only be shared by regions of one anchor.  Where an anchor has several different
     # regions, the first of each goes, with its text, through the transforms; a region that
     # is alone has no window that another one holds.
-    several = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > 1)
-    several = cut(distinct.join(several.withColumnRenamed("anchor", "h"), F.col("anchor") == F.col("h")).select("anchor", "first.doc_id", "first.loc", "n"))
-    buckets = max(1, several.count() * (length + 42) // BUCKET)
+    several = distinct.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > 1).withColumnRenamed("anchor", "h")
+    # Anchors fill buckets in turn, by the bytes of their regions.
+    ahead = F.when(F.col("n") <= HOT, F.col("n")).otherwise(0) * (length + 42)
+    several = cut(running(several, [F.col("h")], {"ahead": ahead}).select("h", "n", F.floor(F.col("ahead") / BUCKET).alias("bucket")))
+    several = cut(distinct.join(several, F.col("anchor") == F.col("h")).select("bucket", "first.doc_id", "first.loc", (F.col("n") > HOT).alias("hot")))
     t = texts_of(docs)
 
-    wanted = several.groupBy(F.col("doc_id").alias("i"), F.shiftrightunsigned("loc", 44).alias("w")).agg(
-        F.collect_list(F.struct("anchor", "loc", (F.col("n") > HOT).alias("hot"))).alias("runs")
+    # A long document's runs come in shares, so that no row gathers them all.
+    share = F.shiftrightunsigned(start, 24)
+    wanted = several.groupBy(F.col("doc_id").alias("i"), F.shiftrightunsigned("loc", ROW_AT).alias("w"), share.alias("share")).agg(
+        F.collect_list(F.struct("bucket", "loc", "hot")).alias("runs")
     )
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Regions with their text; of hot anchors each window with a hash of its bytes."""
+        """Regions with their text; of hot anchors each window by itself."""
         for b in batches:
             hot, key, ids, locs, pieces = [], [], [], [], []
             for i, text, runs in zip(*[c.to_pylist() for c in b.columns]):
                 raw = text.encode("utf-8", "surrogatepass")
                 for r in runs:
-                    loc, n = r["loc"], r["loc"] & 255
-                    s = (loc >> 8) & ((1 << 36) - 1)
+                    loc, n = r["loc"], r["loc"] & COUNT_MASK
+                    s = (loc >> START_AT) & START_MASK
                     for j in range(n) if r["hot"] else (0,):
                         hot.append(r["hot"])
-                        key.append(0 if r["hot"] else r["anchor"] % buckets)
+                        key.append(r["bucket"])
                         ids.append(i)
-                        locs.append(loc - n + 1 + (j << 8) if r["hot"] else loc)
-                        pieces.append(blake2b(raw[s + j : s + j + length], digest_size=16).digest() if r["hot"] else raw[s : s + n + length - 1])
+                        locs.append(loc - n + 1 + (j << START_AT) if r["hot"] else loc)
+                        pieces.append(raw[s + j : s + j + length] if r["hot"] else raw[s : s + n + length - 1])
             yield pa.RecordBatch.from_arrays(
                 [pa.array(hot, pa.bool_()), pa.array(key, pa.int64()), pa.array(ids, b.schema.field(0).type), pa.array(locs, pa.int64()), pa.array(pieces, pa.binary())],
                 names=["hot", "bucket", "doc_id", "loc", "text"],
@@ -283,13 +290,14 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     schema = f"doc_id {id_type}, row long, start long, end long"
     split = pieces.where(~F.col("hot")).drop("hot")
     found = copies.unionByName(split.groupBy("bucket").applyInArrow(_spans_of_bucket(length), schema))
-    # An anchor in very many contexts would fill a bucket: equal windows of it are folded like regions.
+    # An anchor in very many contexts would fill a bucket, and a window that most of them share would fill it however it
+    # is cut: its windows are grouped by their bytes, which is aggregated before anything moves.
     windows = pieces.where("hot").select("text", "doc_id", "loc")
     same = windows.groupBy("text").agg(F.min(F.struct("doc_id", "loc")).alias("first"), F.count(F.lit(1)).alias("copies"))
     same = cut(same.where(F.col("copies") > 1).select(F.col("text").alias("x"), "first"))
     later = windows.join(same, F.col("text") == F.col("x")).where(
         ~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("loc") == F.col("first.loc")))
-    ).select("doc_id", F.shiftrightunsigned("loc", 44).alias("row"), start.alias("start"), (start + length).alias("end"))
+    ).select("doc_id", F.shiftrightunsigned("loc", ROW_AT).alias("row"), start.alias("start"), (start + length).alias("end"))
     return found.unionByName(later)
 
 
