@@ -28,9 +28,10 @@ def connected_components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     state = _state(e)
     for _ in range(rounds):
         both = e.select("u", "v").unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("k"), F.least("u", "m").alias("m"))
+        # Joined as tables: a hub's edges can then be split between tasks.
+        near = least = cut(both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("k"), F.least("u", "m").alias("m")))
         large = both.where(F.col("v") > F.col("u")).join(least, F.col("u") == F.col("k")).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "k")
+        least = cut(large.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "k"))
         small = large.join(least, F.col("u") == F.col("k")).select(
             F.col("u"), F.col("v"), F.col("m")
         )
@@ -40,7 +41,8 @@ def connected_components(edges: DataFrame, rounds: int = 60) -> DataFrame:
             .where(F.col("u") != F.col("v")).distinct()
         )
         old, e, before, state = e, new, state, _state(new)
-        discard(old)
+        for table in (old, near, least):
+            discard(table)
         if before == state:
             break
     else:
