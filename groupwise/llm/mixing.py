@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, cut, text_or_empty
+from .common import WORD, cut, running, text_or_empty
 
 WEIGHTS = (3, 1, 2)
 BLOCK = 64
@@ -21,30 +21,23 @@ def source_targets(sizes: DataFrame, weights=WEIGHTS, budget: float = 1.5, max_r
     sizes; no target exceeds ``max_repeat`` times its source, and what is cut is shared again by
     weight.  The final level of that sharing follows from the sources sorted by cap per weight,
     without a loop: the first ones that the level reaches are full, the others get weight * level.
-    The windows run over one row per source.
+    Ranks and sums over the sources are taken range by range, so their number is not limited by a task.
     """
     per = sizes.groupBy("_gw_source").agg(F.sum("size").alias("source_size"))
-    order = Window.orderBy(F.col("_gw_source").asc_nulls_last())
-    turn = (F.row_number().over(order) - 1) % len(weights)
-    weight = F.get(F.array(*[F.lit(float(w)) for w in weights]), turn)
-    whole = Window.partitionBy(F.lit(1))
-    by_ratio = Window.orderBy("ratio", F.col("_gw_source").asc_nulls_last())
-    before = by_ratio.rowsBetween(Window.unboundedPreceding, -1)
-    after = by_ratio.rowsBetween(0, Window.unboundedFollowing)
-    s = per.withColumn("w", weight).withColumn("cap", max_repeat * F.col("source_size"))
+    by_name = [F.col("_gw_source").asc_nulls_last()]
+    s = running(per, by_name, {"_gw_rank": F.lit(1).cast("long")})
+    turn = F.col("_gw_rank") % len(weights)
+    s = s.withColumn("w", F.get(F.array(*[F.lit(float(w)) for w in weights]), turn.cast("int"))).withColumn("cap", max_repeat * F.col("source_size"))
     s = s.withColumn("ratio", F.col("cap") / F.col("w"))
-    s = s.withColumn(
-        "level",
-        (budget * F.sum("source_size").over(whole) - F.coalesce(F.sum("cap").over(before), F.lit(0.0)))
-        / F.sum("w").over(after),
-    )
+    s = cut(running(s, [F.col("ratio"), *by_name], {"_gw_cap": F.col("cap"), "_gw_w": F.col("w")}))
+    total = s.agg(F.sum("source_size").alias("size"), F.sum("w").alias("w")).first()
+    if total["w"] is None:
+        return s.select("_gw_source", "source_size", F.lit(0.0).alias("target"))
     # The level left by all smaller ratios falls once it no longer reaches a ratio: the first such
     # level, the largest, holds for all sources that follow.
-    s = s.withColumn("open", F.when(F.col("level") < F.col("ratio"), F.col("level")))
-    s = s.withColumn("level", F.max("open").over(whole))
-    target = F.when(F.col("level").isNull() | (F.col("ratio") <= F.col("level")), F.col("cap")).otherwise(
-        F.col("w") * F.col("level")
-    )
+    level = (F.lit(budget * total["size"]) - F.col("_gw_cap")) / (F.lit(total["w"]) - F.col("_gw_w"))
+    top = s.agg(F.max(F.when(level < F.col("ratio"), level))).first()[0]
+    target = F.col("cap") if top is None else F.when(F.col("ratio") <= F.lit(top), F.col("cap")).otherwise(F.col("w") * F.lit(top))
     return s.select("_gw_source", "source_size", target.alias("target"))
 
 
