@@ -71,20 +71,27 @@ def _shape(token: Column) -> Column:
 
 def _units(text: Column) -> Column:
     """Matches of UNIT: start, tokens, and the word before."""
-    pieces = F.split(F.regexp_replace(F.translate(text, spans.MARK, spans.OTHER), UNIT, f"{spans.MARK}$0{spans.MARK}"), spans.MARK, -1)
     none = F.expr("cast(array() as array<struct<start:int,before:string,tokens:array<string>>>)")
-    zero = F.struct(F.lit(0).alias("i"), F.lit(0).alias("at"), F.lit("").alias("word"), none.alias("out"))
 
-    def step(acc: Column, piece: Column) -> Column:
-        unit = F.struct(acc["at"].alias("start"), acc["word"].alias("before"), F.split(piece, " ", -1).alias("tokens"))
-        out = F.when(acc["i"] % 2 == 1, F.concat(acc["out"], F.array(unit))).otherwise(acc["out"])
-        last = F.substring_index(F.rtrim(F.translate(piece, "\t\n\x0b\x0c\r", "     ")), " ", -1)
-        return F.struct(
-            (acc["i"] + 1).alias("i"), (acc["at"] + F.char_length(piece)).alias("at"),
-            F.when(last == "", acc["word"]).otherwise(last).alias("word"), out.alias("out"),
-        )
+    def last_word(piece: Column) -> Column:
+        return F.substring_index(F.rtrim(F.translate(piece, "\t\n\x0b\x0c\r", "     ")), " ", -1)
+
+    def units(p: Column) -> Column:
+        starts = spans.running(F.transform(p, lambda x: F.char_length(x)))
 
-    return F.when(text.rlike("[0-9@]"), F.aggregate(pieces, zero, step, lambda a: a["out"])).otherwise(none)
+        def unit(x: Column, i: Column) -> Column:
+            # Between two matches there is at least a blank; if nothing else, the word before is the last match's.
+            ahead = last_word(F.get(p, i - 1))
+            word = F.when(ahead != "", ahead).when(i > 1, last_word(F.get(p, i - 2))).otherwise(F.lit(""))
+            return F.struct(x["at"].alias("start"), word.alias("before"), F.split(x["p"], " ", -1).alias("tokens"))
+
+        both = F.zip_with(p, starts, lambda x, at: F.struct(x.alias("p"), at.alias("at")))
+        # Pieces in between are dropped before their words are looked at.
+        kept = F.filter(F.transform(both, lambda x, i: F.struct(x.alias("x"), i.alias("i"))), lambda x: x["i"] % 2 == 1)
+        return F.transform(kept, lambda x: unit(x["x"], x["i"]))
+
+    found = spans.named(spans.pieces(text, UNIT), lambda p: F.when(F.size(p) > 1, units(p)).otherwise(none))
+    return F.when(text.rlike("[0-9@]"), found).otherwise(none)
 
 
 def _occurrences(units: Column, base: Column) -> Column:
@@ -109,7 +116,7 @@ def _occurrences(units: Column, base: Column) -> Column:
 
         return F.flatten(F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.transform(F.sequence(i, n - 1), lambda j: run(i, j))))
 
-    def named(x: Column) -> Column:
+    def named(x: Column, base: Column) -> Column:
         exact = F.exists(base, lambda s: (x["start"] <= s["start"]) & (s["start"] < x["a"]) & (x["b"] < s["end"]) & (s["end"] <= x["end"]))
         return F.struct(
             x["start"].alias("start"), F.lit("context").alias("kind"), x["end"].alias("end"), F.xxhash64(x["value"]).alias("inst"),
@@ -117,7 +124,11 @@ def _occurrences(units: Column, base: Column) -> Column:
             (exact | ~spans.overlaps(base, x["start"], x["end"])).alias("ok"),
         )
 
-    return F.filter(F.transform(F.flatten(F.transform(units, runs)), named), lambda x: x["ok"])
+    def of_unit(u: Column, blocks: Column) -> Column:
+        end = u["start"] + F.char_length(F.array_join(u["tokens"], " "))
+        return spans.named(spans.near(blocks, u["start"], end), lambda b: F.filter(F.transform(runs(u), lambda x: named(x, b)), lambda x: x["ok"]))
+
+    return spans.named(spans.blocked(base), lambda blocks: F.flatten(F.transform(units, lambda u: of_unit(u, blocks))))
 
 
 def scan(docs: DataFrame, rounds: int = 3, min_support: int = 5, min_precision: float = 0.8, threshold: float = 0.9) -> DataFrame:
