@@ -21,6 +21,8 @@ ASSIGN = r"""(?i)(?:password|passwd|secret|token|api_?key)["']?\x20*+[:=]\x20*+[
 ASSIGN_KEY = r"""(?i)^(?:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?"""
 ACCESS = "AKIA[A-Z0-9]+"
 HEX = "[0-9a-f]{32,}+"
+#: Where a letter meets a digit; a run of key characters without such a place is a name of words and numbers.
+MIXED = "[A-Za-z][0-9]|[0-9][A-Za-z]"
 
 
 def base_spans(text: Column) -> Column:
@@ -51,7 +53,7 @@ def candidates(docs: DataFrame, min_length: int) -> DataFrame:
     base = docs.select("doc_id", F.xxhash64(text).alias("_gw_row"), base_spans(text).alias("base"), text.alias("_gw_text"))
     long_run = "[A-Za-z0-9+/_=-]{%d,}+" % min_length
     found = spans.find(F.col("_gw_text"), long_run, "markov", len(KINDS), None, F.col("_gw_text").rlike("[A-Za-z0-9+/_=-]{%d}" % min_length))
-    kept = F.filter(found, lambda s: ~spans.overlaps(F.col("base"), s["start"], s["end"]))
+    kept = spans.named(spans.blocked(F.col("base")), lambda b: F.filter(found, lambda s: ~spans.overlaps(spans.near(b, s["start"], s["end"]), s["start"], s["end"])))
     return base.select("doc_id", "_gw_row", "base", kept.alias("cand"))
 
 
@@ -92,16 +94,17 @@ def scan(docs: DataFrame, threshold: float = 0.5, min_length: int = 20) -> DataF
 
     ``base`` are the fixed formats.  ``found`` are other runs of key characters of at least
     ``min_length``, with a digit and a letter, whose mean log-likelihood ratio reaches
-    ``threshold``.  Training samples are taken from the corpus itself: the values of the base
-    spans are labelled random, and long runs of letters only are labelled ordinary; each
-    different value counts once.  Without samples of both kinds nothing is found.  A run of any length is
+    ``threshold``.  Training samples are taken from the corpus itself: values of the base
+    spans with both a digit and a letter are labelled random, so a dictionary word behind ``password=`` is
+    not; long runs whose parts are each letters or digits only, as in names and paths with numbers, are
+    labelled ordinary.  Each different value counts once.  Without samples of both kinds nothing is found.  A run of any length is
     scored by all its characters.  Null and empty texts have no spans; repeated rows are scanned alike.
     """
     rows = cut(candidates(docs, min_length))
     positive = rows.select(F.explode("base").alias("s")).select(
         F.regexp_replace("s.value", ASSIGN_KEY, "").alias("value"), F.lit(True).alias("random")
-    )
-    negative = rows.select(F.explode("cand").alias("s")).where(F.col("s.value").rlike("^[A-Za-z_-]+$")).select(
+    ).where(F.col("value").rlike("[0-9]") & F.col("value").rlike("[A-Za-z]"))
+    negative = rows.select(F.explode("cand").alias("s")).where(~F.col("s.value").rlike(MIXED)).select(
         F.col("s.value").alias("value"), F.lit(False).alias("random")
     )
     samples = positive.unionByName(negative).distinct()
