@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import bwtdedup, chaining, decontam, langid, linededup, mixing, pii, quality, secrets, simhash, spans
-from .common import table
+from .common import WORD, table, text_or_empty
 
 
 def op1_fuzzy_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -42,6 +42,28 @@ def op4_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def _base(spark: SparkSession, sf_dir: str, module) -> DataFrame:
+    """The spans of the fixed formats alone, which SQL can express."""
+    d = table(spark, sf_dir, "documents").select("doc_id", module.base_spans(text_or_empty()).alias("base"))
+    return d.select("doc_id", *[spans.count(F.col("base"), k).alias(f"n_{k}") for k in module.KINDS], F.sha2(spans.joined(F.col("base")), 256).alias("base_sha256"))
+
+
+def personal_data_formats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _base(spark, sf_dir, pii)
+
+
+def secret_formats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _base(spark, sf_dir, secrets)
+
+
+def mixing_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The targets of the mix, source by source."""
+    sizes = table(spark, sf_dir, "documents").select(
+        F.col("source").alias("_gw_source"), F.regexp_count(text_or_empty(), F.lit(WORD)).cast("long").alias("size")
+    )
+    return mixing.source_targets(sizes).select(F.col("_gw_source").alias("source"), "source_size", F.round("target", 3).alias("target"))
+
+
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     prototypes = langid.train(docs.where(~langid.held_out()))
@@ -91,12 +113,64 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_quality_rules": op8_quality_rules,
     "op9_simhash": op9_simhash,
     "op10_mixing": op10_mixing,
+    "personal_data_formats": personal_data_formats,
+    "secret_formats": secret_formats,
+    "mixing_targets": mixing_targets,
 }
 
 _UP, _LOW = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 _BLANK = "' '||chr(9)||chr(10)||chr(11)||chr(12)||chr(13)"
 
+def _formats(kinds: list[tuple[str, str, str]], order: str) -> str:
+    """Matches of each kind's pattern with their places: marked, split at the marks, and summed up."""
+    parts = " union all ".join(
+        f"select doc_id, '{k}' as kind, {i} as ord, string_split(regexp_replace(t, '{pattern}', chr(1) || '\\0' || chr(1), 'g'), chr(1)) as ps from d"
+        for i, (k, pattern, _) in enumerate(kinds)
+    )
+    valid = " or ".join(f"kind = '{k}' and ({test})" for k, _, test in kinds)
+    counts = ", ".join(f"(count(*) filter (where kind = '{k}'))::bigint as n_{k}" for k, _, _ in kinds)
+    return f"""
+with d as (select doc_id, translate(coalesce(text, ''), chr(1), chr(2)) as t from documents),
+p as ({parts}),
+e as (select doc_id, kind, ord, unnest(ps) as x, generate_subscripts(ps, 1) as i from p where len(ps) > 1),
+s as (select *, sum(length(x)) over (partition by doc_id, kind order by i) - length(x) as a from e),
+m as (select doc_id, kind, ord, x, a::bigint as a, (a + length(x))::bigint as b, regexp_replace(x, '[^0-9]', '', 'g') as g from s where i % 2 = 0),
+f as (select * from m where {valid})
+select d.doc_id, {counts}, sha256(coalesce(string_agg(kind || ':' || a || ':' || b, ',' order by {order}), '')) as base_sha256
+from d left join f using (doc_id) group by d.doc_id"""
+
+
+_LUHN = """length(g) between 13 and 19 and list_sum(list_transform(range(1, length(g) + 1), lambda i:
+  case when (length(g) - i) % 2 = 0 then substr(g, i, 1)::int when substr(g, i, 1)::int > 4 then 2 * substr(g, i, 1)::int - 9 else 2 * substr(g, i, 1)::int end)) % 10 = 0"""
+
 ORACLE: dict[str, str] = {
+    "personal_data_formats": _formats(
+        [
+            ("email", r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "true"),
+            ("ip", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "len(list_filter(string_split(x, '.'), lambda v: coalesce(try_cast(v as bigint), 256) > 255)) = 0"),
+            ("card", r"[0-9]([\x20-]?[0-9])+", _LUHN),
+            ("phone", r"\+[0-9][\x20().0-9-]+[0-9]", "length(g) between 9 and 15"),
+        ],
+        "ord, a",
+    ),
+    "secret_formats": _formats(
+        [
+            ("assign", r"""(?i:password|passwd|secret|token|api_?key)["'']?\x20*[:=]\x20*["'']?[A-Za-z0-9+/_.=-]+""",
+             r"""length(regexp_replace(x, '^(?i:password|passwd|secret|token|api_?key)["'']?\x20*[:=]\x20*["'']?', '')) >= 8"""),
+            ("access", "AKIA[A-Z0-9]+", "length(x) >= 16"),
+            ("hex", "[0-9a-f]+", "length(x) >= 32"),
+        ],
+        "a, ord",
+    ),
+    "mixing_targets": f"""
+with recursive src as (
+  select source, sum(len(regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+')))::bigint as size from documents group by 1),
+w as (select source, size, [3.0, 1.0, 2.0][((row_number() over (order by source collate c nulls last) - 1) % 3 + 1)::int]::double as w from src),
+lvl as (
+  select *, (1.5 * sum(size) over () - coalesce(sum(2.0 * size) over (order by 2.0 * size / w, source nulls last rows between unbounded preceding and 1 preceding), 0))
+    / sum(w) over (order by 2.0 * size / w, source nulls last rows between current row and unbounded following) as level from w),
+top as (select max(level) filter (where level < 2.0 * size / w) as l from lvl)
+select source, size as source_size, round(case when l is null or 2.0 * size / w <= l then 2.0 * size else w * l end, 3) as target from lvl, top""",
     "op2_substring_dedup": """
 with d as (select doc_id, hex(encode(coalesce(text, ''))) as h from documents),
 w as (select doc_id, i, md5(substr(h, 2 * i + 1, 200)) as s from (select doc_id, h, unnest(range(0, len(h) // 2 - 99)) as i from d)),

@@ -265,6 +265,138 @@ def test_chains_equal_quadratic_program_with_gaps():
             assert top == pytest.approx(max(best))
 
 
+def test_chains_of_long_matches_equal_quadratic_program():
+    """Matches of several words on their diagonals, at the default gap."""
+    rng = random.Random(21)
+    k, gap, cost = chaining.SEED_WORDS, chaining.MAX_GAP, chaining.GAP_COST
+    for _ in range(100):
+        points = sorted({(rng.randrange(150), rng.randrange(150)) for _ in range(rng.randint(2, 60))})
+        more = [rng.choice((0, 0, 3, 20, 60)) for _ in points]
+        best = []
+        for j, (x, y) in enumerate(points):
+            before = []
+            for i in range(j):
+                a, b = x - points[i][0] - more[i], y - points[i][1] - more[i]
+                if 0 < a <= gap + k and 0 < b <= gap + k:
+                    before.append(best[i] + min(k, a, b) - cost * (max(0, a - k) + max(0, b - k)) + more[j])
+            best.append(max([float(k + more[j]), *before]))
+        d, s = np.array([p[0] for p in points]), np.array([p[1] for p in points])
+        found = chaining.chains(d, s, k, gap, cost, np.array(more))
+        assert sorted(i for c in found for i in c) == list(range(len(points)))
+        top = 0.0
+        for c in found:
+            v = float(k + more[c[0]])
+            for p, q in zip(c, c[1:]):
+                a, b = points[q][0] - points[p][0] - more[p], points[q][1] - points[p][1] - more[p]
+                assert 0 < a <= gap + k and 0 < b <= gap + k
+                v += min(k, a, b) - cost * (max(0, a - k) + max(0, b - k)) + more[q]
+            top = max(top, v)
+        assert top == pytest.approx(max(best))
+
+
+def test_window_tree():
+    """The largest recent entry of a range of ranks, against a list."""
+    rng = random.Random(4)
+    tree, seen = chaining._Window(20), []
+    for time in range(400):
+        rank, value = rng.randrange(20), float(rng.randrange(1000))
+        tree.add(rank, time, value, time)
+        seen.append((rank, time, value))
+        low, high, since = rng.randrange(21), rng.randrange(21), max(0, time - rng.randrange(30))
+        # Times that are asked for never go back.
+        since = max(since, getattr(tree, "asked", 0))
+        tree.asked = since
+        want = [v for r, t, v in seen if low <= r < high and t >= since]
+        got = tree.best(low, high, since)
+        assert (got[0] if got else None) == (max(want) if want else None)
+
+
+def test_best_runs():
+    rng = random.Random(5)
+    for _ in range(200):
+        eq = np.array([rng.random() < p for p in [rng.choice((0.1, 0.95))] * rng.randint(1, 40) + [rng.choice((0.1, 0.95))] * rng.randint(1, 40)])
+        score = lambda a, b: sum(1 if x else -chaining.MISS for x in eq[a:b])
+        every = [(a, b) for a in range(len(eq)) for b in range(a + 1, len(eq) + 1)]
+        top = max(score(a, b) for a, b in every)
+        found = chaining.best_runs(eq, 1, 0.0)
+        if top > 0:
+            assert max(score(a, b) for a, b in found) == top
+        half = lambda a, b: 2 * int(eq[a:b].sum()) - (b - a)
+        fits = [(a, b) for a, b in every if b - a >= 12 and eq[a:b].sum() >= 0.8 * (b - a)
+                and all(half(a, x) > 0 and half(x - 1, b) > 0 for x in range(a + 1, b + 1))]
+        longest = chaining._longest(eq, 12, 0.8)
+        assert (longest[1] - longest[0] if longest else None) == (max(b - a for a, b in fits) if fits else None)
+        assert bool(chaining.best_runs(eq, 12, 0.8)) == bool(fits) or not fits
+        assert all(x[1] <= y[0] or y[1] <= x[0] for i, x in enumerate(found) for y in found[i + 1 :])
+
+
+def brute_passages(texts, min_words=chaining.MIN_WORDS, identity=chaining.MIN_IDENTITY):
+    """Every document and earlier document that share a run of words on one diagonal, long and equal enough."""
+    words = {i: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", t.translate(str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"))) for i, t in texts.items()}
+    out = set()
+    for i in sorted(words):
+        for j in sorted(x for x in words if x < i):
+            a, b = words[i], words[j]
+            for shift in range(-len(b) + min_words, len(a) - min_words + 1):
+                lo = max(0, shift)
+                eq = np.array([a[p] == b[p - shift] for p in range(lo, min(len(a), len(b) + shift))], bool)
+                if eq.sum() >= min_words * identity and chaining.best_runs(eq, min_words, identity):
+                    out.add((i, j))
+                    break
+    return out
+
+
+def test_passages_equal_brute_force(spark):
+    """Texts that share passages with up to a tenth of the words replaced, in one, two or many places."""
+    rng = random.Random(17)
+    passages = [prose(rng.randint(50, 90), rng).split() for _ in range(6)]
+    texts = {}
+    for i in range(40):
+        parts = []
+        for _ in range(rng.randint(1, 3)):
+            parts.append(prose(rng.randint(5, 60), rng))
+            if rng.random() < 0.6:
+                p = [w if rng.random() > 0.06 else prose(1, rng) for w in rng.choice(passages)]
+                parts.append(" ".join(p))
+        texts[i] = " ".join(parts)
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    want = brute_passages(texts)
+    found = {(r.doc_id, r.source_doc_id) for r in chaining.passages(df, holders=40).collect()}
+    assert found == want and len(want) > 30
+    # With few holders a frequent passage is found against the first one; no document is left out.
+    few = {(r.doc_id, r.source_doc_id) for r in chaining.passages(df, holders=2).collect()}
+    assert few <= want and {i for i, _ in few} == {i for i, _ in want}
+
+
+def test_passages_of_a_very_frequent_text(spark, monkeypatch):
+    """Hundreds of documents with one passage, in buckets that are folded while they are read."""
+    from groupwise.llm import exchange
+
+    monkeypatch.setattr(exchange, "HELD", 2000)
+    rng = random.Random(19)
+    p = prose(70, rng)
+    df = spark.createDataFrame([(i, f"{prose(rng.randint(1, 30), rng)} {p} {prose(rng.randint(1, 30), rng)}") for i in range(300)], "doc_id long, text string").repartition(6)
+    found = chaining.passages(df).collect()
+    assert {r.doc_id for r in found} == set(range(1, 300)) and all(r.n_equal >= 70 for r in found)
+    assert all(r.source_doc_id < r.doc_id for r in found)
+
+
+def test_recall_of_edited_passages(spark):
+    """Passages of 50 words with edits at random places: at least nine of ten are found up to the lowest identity."""
+    rng = random.Random(23)
+    for share, least in ((0.05, 0.99), (0.1, 0.99), (0.2, 0.9)):
+        data = []
+        for i in range(100):
+            w = prose(50, rng).split()
+            again = list(w)
+            for at in rng.sample(range(50), round(50 * share)):
+                again[at] = prose(1, rng) + "y"
+            data += [(i, f"{prose(40, rng)} {' '.join(w)} {prose(40, rng)}"), (1000 + i, f"{prose(40, rng)} {' '.join(again)} {prose(40, rng)}")]
+        df = spark.createDataFrame(data, "doc_id long, text string")
+        found = {(r.doc_id, r.source_doc_id) for r in chaining.passages(df).collect()}
+        assert len(found & {(1000 + i, i) for i in range(100)}) >= 100 * least and len(found) <= 100
+
+
 def base_of(kinds, text):
     out = []
     for kind, pattern, ok in kinds:
