@@ -573,8 +573,7 @@ def test_late_columns_by_table(spark, store):
 
 
 def test_the_late_workload_is_late(spark):
-    plan = plan_of(w.late_join_auto(spark, SF))
-    assert "blocks/lineitem" in plan
+    assert any("/blocks/lineitem" in f for f in w.late_join_auto(spark, SF).inputFiles())
 
 
 def test_estimates_from_the_manifest(store):
