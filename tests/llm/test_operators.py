@@ -2,6 +2,7 @@
 
 import random
 import re
+import unicodedata
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -735,3 +736,241 @@ def test_pipeline(spark, tmp_path):
             assert not ids & {8, 9, 10} and {0, 1, 6} <= ids
     ran = corpus_pipeline.run(spark, str(tmp_path))
     assert sorted(map(tuple, ran.select("doc_id", "copy").collect())) == sorted(map(tuple, docs.select("doc_id", "copy").collect()))
+
+
+# ---- learned parts against brute force ---------------------------------------------------------
+
+
+def brute_contexts(texts, rounds=3, min_support=5, min_precision=0.8, threshold=0.9):
+    """Occurrences, patterns and scores of the bootstrapping, with dictionaries."""
+    import regex
+
+    shape = lambda v: re.sub("[0-9]+", "9", regex.sub(r"\p{L}+", "a", v))
+    occurrences = []
+    for doc, text in enumerate(texts):
+        text = text or ""
+        base = base_of(PII, text)
+        for m in re.finditer(pii.UNIT, text):
+            tokens = m.group().split(" ")
+            words = re.findall(r"[^\x20\x09-\x0D]+", text[: m.start()])
+            at = m.start()
+            for i in range(len(tokens)):
+                for j in range(i, len(tokens)):
+                    value = " ".join(tokens[i : j + 1])
+                    start, end = at, at + len(value)
+                    a, b = start + len(tokens[i]), end - len(tokens[j])
+                    seed = any(start <= s < a and b < e <= end for _, s, e in base)
+                    if seed or not any(s < end and start < e for _, s, e in base):
+                        before = tokens[i - 1] if i else words[-1] if words else ""
+                        occurrences.append((doc, start, end, (before.lower(), shape(value)), value, seed))
+                at += len(tokens[i]) + 1
+    edges = {}
+    for _, _, _, pattern, value, seed in occurrences:
+        edges[pattern, value] = edges.get((pattern, value), False) or seed
+    own = {}
+    for (_, value), seed in edges.items():
+        own[value] = max(own.get(value, 0.0), float(seed))
+    score, good = dict(own), {}
+    for _ in range(rounds):
+        of = defaultdict(list)
+        for pattern, value in edges:
+            of[pattern].append(score[value])
+        good = {p: np.mean(x) for p, x in of.items() if sum(v >= threshold for v in x) >= min_support and np.mean(x) >= min_precision}
+        score = dict(own)
+        for pattern, value in edges:
+            score[value] = max(score[value], good.get(pattern, 0.0))
+    found = defaultdict(set)
+    for doc, start, end, pattern, value, seed in occurrences:
+        if not seed and pattern in good and score[value] >= threshold:
+            found[doc].add((start, end))
+    return found
+
+
+def identified(rng, n_known=40, n_fresh=8):
+    """Texts with known identifiers, and unseen ones of four kinds in the same contexts; where those are; and decoys."""
+    lead = {"member": lambda i: f"10.0.{i % 250}.{i}", "write": lambda i: f"user{i}@site{i}.org", "call": lambda i: f"+44 20 7946 0{i:03d}", "at": lambda i: f"192.168.{i}.7"}
+    broken = {"member": lambda i: f"10.0.300.{400 + i}", "write": lambda i: f"user{i}@sité{i}.org", "call": lambda i: f"+44 20 7946 {10**11 + i}", "at": lambda i: f"192.400.{i}.7"}
+    texts, planted = [], []
+    for word in lead:
+        for i in range(n_known):
+            texts.append(f"{prose(8, rng)} {word} {lead[word](i)} {prose(8, rng)}")
+        for i in range(n_fresh):
+            ahead = f"{prose(5, rng)} {word} "
+            value = broken[word](i)
+            planted.append((len(texts), len(ahead), len(ahead) + len(value)))
+            texts.append(f"{ahead}{value} {prose(5, rng)}")
+    for i in range(100):
+        texts.append(f"{prose(5, rng)} {rng.choice(['page', 'year', 'about'])} {rng.choice([str(1900 + i), f'{i}.5', f'12:{i % 60:02d}', f'77.88.{900 + i}'])} {prose(5, rng)}")
+    return texts, planted
+
+
+def test_contexts_equal_brute_force(spark):
+    rng = random.Random(31)
+    texts, planted = identified(rng)
+    texts += [None, "", "member 10.0.300.999", "\tmember\n10.0.300.998 member 10.0.300.997", *TRICKY[:6], "a1 b2 c3 " * 30, "1 2 3 4 5 6 7 8 9 10 11 12 13 14 15 16 17 18 19 20 21 22"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    got = {r.doc_id: {(s.start, s.end) for s in r.found} for r in pii.scan(df).collect()}
+    want = brute_contexts(texts)
+    assert {i: x for i, x in got.items() if x} == {i: x for i, x in want.items() if x}
+
+
+def test_precision_and_recall_of_contexts(spark):
+    rng = random.Random(32)
+    texts, planted = identified(rng)
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {(r.doc_id, s.start, s.end) for r in pii.scan(df).collect() for s in r.found}
+    hit = sum(any(d == i and s < e and a < t for d, s, t in got) for i, a, e in planted)
+    right = sum(any(d == i and s < e and a < t for i, a, e in planted) for d, s, t in got)
+    print(f"contexts: recall {hit / len(planted):.3f}, precision {right / max(1, len(got)):.3f} of {len(got)}")
+    assert hit >= 0.9 * len(planted) and right >= 0.95 * len(got)
+
+
+def brute_markov(texts, threshold=0.5, min_length=20, smoothing=0.5, backoff=8.0):
+    """Two character models and the ratio of every long run, with dictionaries."""
+    import math
+
+    alphabet = secrets.ALPHABET
+    n = len(alphabet)
+    place = lambda c: max(0, alphabet.find(c))
+    pairs = lambda v: [(place(a), place(b)) for a, b in zip(" " + v, v + " ")]
+    positive, negative, runs = set(), set(), []
+    for doc, text in enumerate(texts):
+        text = text or ""
+        base = base_of(SECRETS, text)
+        for kind, s, e in base:
+            v = text[s:e]
+            if kind == "assign":
+                v = re.sub(r"(?i)^(?:password|passwd|secret|token|api_?key)[\"']?\x20*[:=]\x20*[\"']?", "", v)
+            if re.search("[0-9]", v) and re.search("[A-Za-z]", v):
+                positive.add(v)
+        for m in re.finditer("[A-Za-z0-9+/_=-]{%d,}" % min_length, text):
+            if not any(s < m.end() and m.start() < e for _, s, e in base):
+                runs.append((doc, m.start(), m.end(), m.group()))
+                if not re.search("[A-Za-z][0-9]|[0-9][A-Za-z]", m.group()):
+                    negative.add(m.group())
+    if not positive and not negative:
+        return {}
+
+    def logs(values):
+        table = Counter(p for v in values for p in pairs(v))
+        single = [sum(table[a, b] for a in range(n)) + smoothing for b in range(n)]
+        row = [sum(table[a, b] for b in range(n)) for a in range(n)]
+        total = sum(single)
+        return {(a, b): math.log((table[a, b] + backoff * single[b] / total) / (row[a] + backoff)) for a in range(n) for b in range(n)}
+
+    up, down = logs(positive), logs(negative)
+    found = defaultdict(set)
+    for doc, s, e, v in runs:
+        if re.search("[0-9]", v) and re.search("[A-Za-z]", v) and sum(round(up[p] - down[p], 6) for p in pairs(v)) / (len(v) + 1) >= threshold:
+            found[doc].add((s, e))
+    return found
+
+
+def secretive(rng):
+    """Texts with labelled keys, unlabelled ones, and long names with and without numbers."""
+    key = lambda n: "".join(rng.choice(secrets.ALPHABET[1:-3]) for _ in range(n))
+    words = ["user", "account", "value", "table", "connection", "string", "length", "index", "request", "handler"]
+    name = lambda: "_".join(rng.choice(words) for _ in range(4)) + rng.choice(["", "_2", "_v_10", "/2024/05/17"])
+    texts = [f"password={key(30)} and {name()} {name()} in {name()}" for _ in range(150)]
+    texts += [f"password={rng.choice(words)}{rng.choice(words)}" for _ in range(50)]
+    planted = []
+    for _ in range(100):
+        ahead = f"{prose(3, rng)} uses "
+        k = key(rng.randint(24, 60))
+        planted.append((len(texts), len(ahead), len(ahead) + len(k)))
+        texts.append(f"{ahead}{k} and {name()}")
+    texts += [f"call {name()}{rng.randint(1, 99)} then {name()}x{rng.randint(1, 9)}y" for _ in range(100)]
+    return texts, planted
+
+
+def test_markov_equals_brute_force(spark):
+    texts, _ = secretive(random.Random(33))
+    texts += [None, "", "=" * 40, "é" * 30, *TRICKY[5:6]]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    got = {r.doc_id: {(s.start, s.end) for s in r.found} for r in secrets.scan(df).collect()}
+    assert {i: x for i, x in got.items() if x} == {i: x for i, x in brute_markov(texts).items() if x}
+
+
+def test_precision_and_recall_of_markov(spark):
+    texts, planted = secretive(random.Random(34))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {(r.doc_id, s.start, s.end) for r in secrets.scan(df).collect() for s in r.found}
+    hit = sum(any(d == i and s < e and a < t for d, s, t in got) for i, a, e in planted)
+    right = sum(any(d == i and s < e and a < t for i, a, e in planted) for d, s, t in got)
+    print(f"markov: recall {hit / len(planted):.3f}, precision {right / max(1, len(got)):.3f} of {len(got)}")
+    assert hit >= 0.9 * len(planted) and right >= 0.9 * len(got)
+
+
+def test_language_equals_brute_force(spark, docs):
+    """Prediction and score from letter vectors multiplied one by one."""
+    rng = random.Random(35)
+    parts = {"en": ["the", "and", "ing", "tion"], "de": ["der", "und", "ung", "schäft"], "fr": ["les", "eau", "ment", "çe"]}
+    make = lambda k: " ".join("".join(rng.choice(parts[k]) for _ in range(rng.randint(1, 3))) for _ in range(rng.randint(1, 25)))
+    data = [(i, make(k).upper() if i % 7 == 0 else make(k), k) for i, k in enumerate(list(parts) * 8)]
+    data += [(100, None, "en"), (101, "", "de"), (102, "12 34 !", "en"), (103, "x", None), (104, "der der der", None)]
+    df = spark.createDataFrame(data, "doc_id long, text string, lang string")
+
+    def vector(text):
+        letters = [ord(c) if unicodedata.category(c)[0] == "L" else 0 for c in (text or "").lower()]
+        s = [0]
+        for c in [*letters, 0]:
+            if c or s[-1]:
+                s.append(c)
+        v = np.zeros(langid.DIM)
+        if any(s):
+            for i in range(len(s) - 2):
+                v += np.roll(langid._letter_vector(s[i]).astype(int), 2) * np.roll(langid._letter_vector(s[i + 1]).astype(int), 1) * langid._letter_vector(s[i + 2])
+        return v, any(s)
+
+    sums = defaultdict(lambda: np.zeros(langid.DIM))
+    for _, text, lang in data:
+        v, has = vector(text)
+        if lang and has:
+            sums[lang] += v / np.linalg.norm(v)
+    model = {k: v / np.linalg.norm(v) for k, v in sorted(sums.items())}
+    trained = langid.train(df)
+    assert list(trained) == list(model) and all(np.allclose(trained[k], model[k], atol=1e-6) for k in model)
+    for r in langid.predict(df, trained).collect():
+        v, has = vector(r.text)
+        if not has:
+            assert (r.lang_pred, r.score) == ("und", 0.0)
+            continue
+        cos = {k: float(v @ m / np.linalg.norm(v)) for k, m in model.items()}
+        assert r.score == pytest.approx(max(0.0, max(cos.values())), abs=2e-3) and cos[r.lang_pred] >= max(cos.values()) - 2e-3
+
+
+def test_long_texts_of_numbers(spark):
+    """A text of a hundred thousand numbers, and one of as many addresses, end in seconds."""
+    import time
+
+    texts = ["12345 " * 100_000, "1.2.3.4 " * 30_000, "password=abcdefgh1 " * 30_000, "0123456789abcdef0123456789abcdef " * 20_000]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    t = time.time()
+    out = {r.doc_id: r.base for r in pii.scan(df).collect()}
+    assert len(out[1]) == 30_000 and out[1][-1].start == 8 * 29_999 and not out[0]
+    out = {r.doc_id: r.base for r in secrets.scan(df).collect()}
+    assert len(out[2]) == 30_000 and len(out[3]) == 20_000 and out[3][-1].end == 33 * 19_999 + 32
+    assert time.time() - t < 120
+
+
+def test_pipeline_with_odd_rows(spark, tmp_path):
+    """Nulls in every column, repeated rows, null ids, and columns named like those of operators."""
+    import corpus_pipeline
+    from pyspark.sql import functions as F
+
+    df = spark.createDataFrame([*rows(), (None, None, None, None, None), (50, PASSAGE, None, "s1", None)], SCHEMA)
+    for c in ("h", "last", "n", "key", "hit", "u", "v", "pos", "target", "row", "copies", "score", "lang_pred", "items", "longest", "fp"):
+        df = df.withColumn(c, F.lit("extra"))
+    df.write.parquet(f"{tmp_path}/odd/documents.parquet")
+    bench = [(1, " ".join(PASSAGE.split()[:20])), (2, None), (3, ""), (None, "no such words at all in any of these texts here")]
+    spark.createDataFrame(bench, "item_id long, text string").write.parquet(f"{tmp_path}/odd/benchmark.parquet")
+    out = corpus_pipeline.run(spark, f"{tmp_path}/odd")
+    assert set(df.columns) <= set(out.columns) and {r.h for r in out.collect()} == {"extra"}
+    ids = Counter((r.doc_id, r["copy"]) for r in out.collect())
+    assert max(ids.values()) == 1 and not {8, 9, 10, 50} & {i for i, _ in ids}
+    spark.createDataFrame([], df.schema).write.parquet(f"{tmp_path}/none/documents.parquet")
+    spark.createDataFrame([], "item_id long, text string").write.parquet(f"{tmp_path}/none/benchmark.parquet")
+    assert corpus_pipeline.run(spark, f"{tmp_path}/none").count() == 0
+    spark.createDataFrame([], "item_id long, text string").write.parquet(f"{tmp_path}/odd2/benchmark.parquet")
+    kept = corpus_pipeline.benchmark_passages(spark, df, f"{tmp_path}/odd2")
+    assert kept.count() == df.count() and kept.columns == df.columns
