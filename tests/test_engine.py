@@ -169,7 +169,8 @@ def test_choice_follows_the_sign_of_the_difference():
             if abs(d) > 1e-6 * cost.scan(1e6, [late], r):
                 assert (cost.choose(f, late, phase, r) == "early") == (d > 0)
     assert cost.choose_fast(1e-3) == "early" and cost.choose_fast(1e-6) == "late"
-    assert cost.choose_each({"a": (1.0, 8), "b": (1e-7, 8)}) == {"a": "early", "b": "late"}
+    late = {"a": cost.Late(1.0, 1e6, (8.0,)), "b": cost.Late(1e-7, 1e6, (8.0,)), "c": cost.Late(1e-7, 1e6, (8.0,), 1024), "d": cost.Late(0.5, 1e6, (8.0,), 1024)}
+    assert cost.choose_each(late) == {"a": "early", "b": "late", "c": "late", "d": "early"}
     assert cost.random_blocks(1.0, 1000, 10, [4]) == pytest.approx(cost.scan(1000, [4]))
     assert cost.random_blocks(1e-3, 1e6, 1000, [4]) < cost.scan(1e6, [4])
 
