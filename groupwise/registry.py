@@ -22,7 +22,8 @@ sort_limit set_union set_intersect set_except fn_string fn_date fn_math fn_array
 stream_static_join stream_delta_group stream_stateful stream_many_batches udf_scalar udaf_weighted udtf_blocks
 late_join_auto pages_late_html embeddings_late join_cross join_theta join_lateral join_range_many chain4_late_third block_spans
 block_source_scan link_all range_after_append split_read orc_group_scan sql_over_groups choose_fast_grid cost_blocks_table
-agg_shares win_percent_rank win_cume_dist win_nth_value win_range
+agg_shares win_percent_rank win_cume_dist win_nth_value win_range q3_auto star_auto chain4_auto block_checked
+reader_positions text_roundtrip
 """.split()
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {n: getattr(w, n) for n in _NAMES}
@@ -160,7 +161,7 @@ select min(ts) as window_start, user_id, count(*) as n from numbered group by us
 ORACLE: dict[str, str] = {
     "q1_classic": _q1("1998-09-02"),
     **{n: _q1(w.Q1_CUTOFF) for n in ("q1_pricing", "layout_row", "layout_cell", "layout_keyed_columns")},
-    **{n: _Q3 for n in ("q3_top_orders", "q3_sequential", "q3_given", "q3_rows")},
+    **{n: _Q3 for n in ("q3_top_orders", "q3_sequential", "q3_given", "q3_rows", "q3_auto")},
     **{n: _q4("l_returnflag = 'R'") for n in ("q4_priority", "q4_sequential", "q4_given", "q4_rows")},
     **{n: _Q9 for n in ("q9_given", "q9_rows")},
     "q4_residual": _q4("l_shipdate > o_orderdate + interval 30 days"),
@@ -181,10 +182,10 @@ full join (select l_orderkey, count(*) as c from lineitem group by 1) l on k = l
     "join_range": _MONTHS,
     "join_asof": _ASOF,
     **{n: _CLICKS for n in ("join_interval", "stream_join")},
-    **{f"star_join_{n}": _STAR_ALL for n in ("stream", "late", "union")},
+    **{n: _STAR_ALL for n in ("star_join_stream", "star_join_late", "star_join_union", "star_auto")},
     "star_filtered_dims": f"select p_brand as brand, count(*) as n, {_QTY} as qty {_STAR} where o_orderpriority = '1-URGENT' and p_size < 20 and s_acctbal > 0 group by 1",
     "chain3": f"select c_mktsegment as segment, {_QTY} as qty {_CHAIN} group by 1",
-    **{f"chain4_{n}": _CHAIN4 for n in ("stream", "late", "late_third")},
+    **{f"chain4_{n}": _CHAIN4 for n in ("stream", "late", "late_third", "auto")},
     "chain5_subchains": f"select r_name as region, {_QTY} as qty {_CHAIN} group by 1",
     **{n: _BUSHY for n in ("bushy4", "bushy4_right_deep", "replicated_multiway")},
     "block_get": f"select pos, o_custkey as custkey, o_orderpriority as priority from {_ORDERS_AT} where pos = 777",
@@ -266,6 +267,9 @@ select 'orders' as table_name, 'o_custkey' as fk, count(*) as n, count(distinct
 select 'lineitem', 'l_partkey', count(*), count(distinct l_partkey) from lineitem union all
 select 'lineitem', 'l_suppkey', count(*), count(distinct l_suppkey) from lineitem""",
     "range_after_append": _checksum("o_orderkey", "o_totalprice", f"orders where o_orderdate >= timestamp '{w.Q4_LOW}' and o_orderdate < timestamp '{w.Q4_HIGH}'"),
+    "block_checked": _checksum("o_custkey", "o_totalprice", "orders"),
+    "reader_positions": f"select pos, o_orderkey as orderkey from {_ORDERS_AT}",
+    "text_roundtrip": "select * from orders",
     "orc_group_scan": _checksum("o_custkey", "o_totalprice", "orders"),
     "choose_fast_grid": _grid("select f, case when f > rs / rr then 'early' else 'late' end as choice from (select distinct f from g), r"),
     "cost_blocks_table": _grid(

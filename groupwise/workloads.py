@@ -15,8 +15,8 @@ from .plans import cost, graph
 from .plans.planner import Planner
 from .session import Files, configure, scratch, shared_folder
 from .sources.block_source import register
-from .sources.positions import assign_positions
-from .sources.tables import given, load, money, rate
+from .sources.positions import assign_positions, with_position
+from .sources.tables import export_text, given, import_text, load, money, rate
 from .streaming import streams
 
 Q1_CUTOFF = "2001-09-02"
@@ -144,6 +144,19 @@ def q3_top_orders(spark, sf_dir):
     return _q3_end(joins.merge_sorted(l, oc, [("l_orderkey", "o_orderkey")]))
 
 
+def _auto(sql: str, spark, sf_dir) -> DataFrame:
+    p = Planner(store(spark, sf_dir), graph.from_sql(sql))
+    return p.to_df(p.plan())
+
+
+def q3_auto(spark, sf_dir):
+    """The planner's choice."""
+    return _q3_end(_auto(
+        "SELECT o_orderdate, l_extendedprice, l_discount FROM customer, orders, lineitem WHERE c_custkey = o_custkey AND l_orderkey = o_orderkey "
+        f"AND c_mktsegment = '{SEGMENT}' AND o_orderdate < date'{Q3_DATE}' AND l_shipdate > date'{Q3_DATE}'", spark, sf_dir,
+    ))
+
+
 def q3_sequential(spark, sf_dir):
     configure(spark)
     o, c, l = (load(spark, sf_dir, t) for t in ("orders", "customer", "lineitem"))
@@ -551,6 +564,14 @@ def star_join_stream(spark, sf_dir):
     return _star_end(multiway.star(store(spark, sf_dir), "lineitem", _dims(), ("l_quantity",)))
 
 
+def star_auto(spark, sf_dir):
+    """The planner's choice for the star."""
+    return _star_end(_auto(
+        "SELECT l_quantity, o_orderpriority, p_brand, s_nationkey FROM lineitem, orders, part, supplier "
+        "WHERE l_orderkey = o_orderkey AND l_partkey = p_partkey AND l_suppkey = s_suppkey", spark, sf_dir,
+    ))
+
+
 def star_join_late(spark, sf_dir):
     path = block_path(spark, sf_dir, "lineitem")
     return _star_end(multiway.star(store(spark, sf_dir), "lineitem", _dims(), ("l_quantity",), missing="late", blocks=path))
@@ -629,6 +650,14 @@ def replicated_multiway(spark, sf_dir):
     return _bushy_end(joins.replicate_join(d, n, [("c_nationkey", "n_nationkey")]))
 
 
+def chain4_auto(spark, sf_dir):
+    """The planner's choice for the chain."""
+    return _chain4_end(_auto(
+        "SELECT l_quantity, c_acctbal, n_name FROM lineitem, orders, customer, nation "
+        "WHERE l_orderkey = o_orderkey AND o_custkey = c_custkey AND c_nationkey = n_nationkey", spark, sf_dir,
+    ))
+
+
 def bushy4_right_deep(spark, sf_dir):
     """The same joins one after the other."""
     p = Planner(store(spark, sf_dir), graph.from_sql(
@@ -674,6 +703,26 @@ def block_roundtrip(spark, sf_dir):
     return blocks.decode(spark, block_path(spark, sf_dir, "orders")).drop("pos")
 
 
+def block_checked(spark, sf_dir):
+    """Every payload held against its check sum while it is read."""
+    d = blocks.decode(spark, block_path(spark, sf_dir, "orders"), ["o_custkey", "o_totalprice"], check=True)
+    return _checksum(d, "o_custkey", "o_totalprice")
+
+
+def reader_positions(spark, sf_dir):
+    """Row positions as the file reader gives them."""
+    configure(spark)
+    return with_position(given(spark, sf_dir, "orders")).select(F.col("row").alias("pos"), F.col("o_orderkey").alias("orderkey"))
+
+
+def text_roundtrip(spark, sf_dir):
+    """The orders written as delimited text and read with their schema."""
+    configure(spark)
+    o, path = given(spark, sf_dir, "orders"), scratch(spark, "text")
+    export_text(o, path)
+    return import_text(spark, path, o.schema)
+
+
 def block_packed_roundtrip(spark, sf_dir):
     """A column through compressed blocks and back."""
     configure(spark)
