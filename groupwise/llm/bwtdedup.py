@@ -15,8 +15,8 @@ from .decontam import suffix_array
 LENGTH = 100
 #: Bytes of the grams whose least hash names a window.
 GRAM = 20
-#: Bytes of text in a pass of the scan, in a shard and in a bucket.
-PASS, SHARD, BUCKET = 1 << 20, 1 << 18, 1 << 21
+#: Bytes of text in a pass of the scan, in a shard and in a bucket, whose arrays fit into a core's cache.
+PASS, SHARD, BUCKET = 1 << 20, 1 << 17, 1 << 19
 #: Different regions of one anchor above which its windows part ways: a bucket stays small.
 HOT = 20_000
 _LOW = np.uint64(0xFFFFFF)
