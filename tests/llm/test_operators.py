@@ -974,3 +974,13 @@ def test_pipeline_with_odd_rows(spark, tmp_path):
     spark.createDataFrame([], "item_id long, text string").write.parquet(f"{tmp_path}/odd2/benchmark.parquet")
     kept = corpus_pipeline.benchmark_passages(spark, df, f"{tmp_path}/odd2")
     assert kept.count() == df.count() and kept.columns == df.columns
+
+
+def test_passages_of_stretches_of_one_word(spark):
+    """Junk that repeats one word, far from any other seed, in more documents than a seed meets one by one."""
+    rng = random.Random(41)
+    sizes = [rng.choice((5, 20, 60, 90, 200)) for _ in range(40)]
+    data = [(i, f"{prose(rng.randint(50, 80), rng)} {'the ' * n} {prose(rng.randint(50, 80), rng)}") for i, n in enumerate(sizes)]
+    found = {r.doc_id for r in chaining.passages(spark.createDataFrame(data, "doc_id long, text string")).collect()}
+    long = [i for i, n in enumerate(sizes) if n >= chaining.MIN_WORDS]
+    assert found == set(long[1:])
