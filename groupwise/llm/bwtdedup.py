@@ -19,6 +19,8 @@ GRAM = 20
 PASS, SHARD, BUCKET = 1 << 20, 1 << 17, 1 << 19
 #: Different regions of one anchor above which its windows part ways: a bucket stays small.
 HOT = 20_000
+#: Copies from which a region is frequent, and how many frequent ones there can be.
+LOTS, SHARES = 10_000, 100_000
 _LOW = np.uint64(0xFFFFFF)
 #: A byte that UTF-8 never has ends each region; symbols in a 64-bit word.
 END, PACKED = 0xFF, 8
@@ -240,10 +242,15 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     release(docs.sparkSession)
     distinct = runs.groupBy("anchor", "region").agg(F.min(F.struct("doc_id", "loc")).alias("first"), F.count(F.lit(1)).alias("copies"))
     # Equal regions after the first are covered as a whole.
-    d = cut(distinct.where(F.col("copies") > 1).select(F.col("anchor").alias("a"), F.col("region").alias("r"), "first"))
+    d = cut(distinct.where(F.col("copies") > 1).select(F.col("anchor").alias("a"), F.col("region").alias("r"), "first", "copies"))
     start = F.shiftrightunsigned("loc", START_AT).bitwiseAND(START_MASK)
     count = F.col("loc").bitwiseAND(COUNT_MASK)
-    copies = runs.join(d, (F.col("anchor") == F.col("a")) & (F.col("region") == F.col("r"))).where(
+    same = (F.col("anchor") == F.col("a")) & (F.col("region") == F.col("r"))
+    # Regions with more than a share of all runs are few: they go to the runs, which then need not meet in one task.
+    lots = max(LOTS, runs.count() // SHARES)
+    few = F.broadcast(d.where(F.col("copies") > lots))
+    met = runs.join(few, same).unionByName(runs.join(few, same, "left_anti").join(d.where(F.col("copies") <= lots), same))
+    copies = met.where(
         ~(F.col("doc_id").eqNullSafe(F.col("first.doc_id")) & (F.col("loc") == F.col("first.loc")))
     ).select("doc_id", F.shiftrightunsigned("loc", ROW_AT).alias("row"), start.alias("start"), (start + count + (length - 1)).alias("end"))
     # A window can only be shared by regions of one anchor.  Where an anchor has several different
