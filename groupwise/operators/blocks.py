@@ -163,13 +163,17 @@ def fetch(rows: DataFrame, path: str, columns: list[str], pos: str = "pos", limi
     wanted = rows.select(F.col(pos).cast("bigint").alias("_gw_pos")).where(F.col("_gw_pos").isNotNull()).distinct()
     wanted = wanted.withColumn("_gw_block", (F.col("_gw_pos") / k).cast("bigint")).withColumn("_gw_slot", (F.col("_gw_pos") % k).cast("int"))
     side = F.broadcast(wanted) if estimated_bytes(wanted) <= limit else wanted
-    out = rows.drop(*columns)
+    found = []
     for c in columns:
         blocks = column(spark, path, c, check).select(F.col("block_no").alias("_gw_no"), F.col("n_values").alias("_gw_n"), F.col("payload").alias("_gw_payload"))
         got = blocks.join(side, F.col("_gw_no") == F.col("_gw_block")).where(F.col("_gw_slot") < F.col("_gw_n"))
-        got = got.select("_gw_pos", F.get("_gw_payload", F.col("_gw_slot")).alias(c))
-        out = out.join(got, F.col(pos) == F.col("_gw_pos")).drop("_gw_pos")
-    return out
+        found.append(got.select("_gw_pos", F.get("_gw_payload", F.col("_gw_slot")).alias(c)))
+    # The columns of a position come together in one shuffle, and go back to the rows in one join.
+    values = found[0]
+    if len(columns) > 1:
+        every = reduce(lambda x, y: x.unionByName(y, allowMissingColumns=True), found)
+        values = every.groupBy("_gw_pos").agg(*[F.first(c, ignorenulls=True).alias(c) for c in columns])
+    return rows.drop(*columns).join(values, F.col(pos) == F.col("_gw_pos")).drop("_gw_pos")
 
 
 def touched(rows: DataFrame, path: str, pos: str = "pos") -> DataFrame:
