@@ -28,11 +28,12 @@ def connected_components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     state = _state(e)
     for _ in range(rounds):
         both = e.select("u", "v").unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        # Joined as tables: a hub's edges can then be split between tasks.
+        # Joined as tables: a hub's edges can then be split between tasks, and files whose size says little about
+        # their rows are never broadcast.
         near = least = cut(both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("k"), F.least("u", "m").alias("m")))
-        large = both.where(F.col("v") > F.col("u")).join(least, F.col("u") == F.col("k")).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        large = both.where(F.col("v") > F.col("u")).join(least.hint("merge"), F.col("u") == F.col("k")).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         least = cut(large.groupBy("u").agg(F.min("v").alias("m")).withColumnRenamed("u", "k"))
-        small = large.join(least, F.col("u") == F.col("k")).select(
+        small = large.join(least.hint("merge"), F.col("u") == F.col("k")).select(
             F.col("u"), F.col("v"), F.col("m")
         )
         new = cut(

@@ -113,7 +113,8 @@ def ring_links(fps: DataFrame, distance: int = 3, segments: int = 16) -> DataFra
         "fp", F.col("k.t").alias("t"), F.xxhash64("k.t", "k.e", "k.p").alias("key")
     )
     other = rows.select(F.col("fp").alias("v"), "key", F.col("t").alias("t2"))
-    met = rows.join(other, "key").where((F.col("fp") < F.col("v")) & (F.col("t") == F.col("t2")))
+    # Sizes of small files promise a table that fits the driver, but each value makes 2 * segments rows.
+    met = rows.join(other.hint("merge"), "key").where((F.col("fp") < F.col("v")) & (F.col("t") == F.col("t2")))
     x = F.col("fp").bitwiseXOR(F.col("v"))
     met = met.select(F.col("fp").alias("u"), "v", x.alias("x"), (F.floor(F.col("t") / 2) * width).cast("int").alias("s"))
     turned = F.expr("shiftrightunsigned(x, s) | shiftleft(x, (64 - s) % 64)")
@@ -133,12 +134,13 @@ def near_groups(docs: DataFrame, distance: int = 3, words: int = 3, segments: in
     values = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("least")))
     links = ring_links(values.select("fp"), distance, segments)
     roots = connected_components(links)
-    named = values.join(roots, F.col("fp") == F.col("node"), "left").select(
+    # Rows grow with the documents, while their files can be far smaller: nothing here goes through the driver.
+    named = values.join(roots.hint("merge"), F.col("fp") == F.col("node"), "left").select(
         "fp", "least", F.coalesce("root", "fp").alias("root")
     )
     least = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    by_fp = named.select("fp", "root").join(least, "root").select(F.col("fp").alias("_gw_fp"), "component_id", F.col("root").alias("_gw_root"))
-    return prints.join(by_fp, F.col("fp") == F.col("_gw_fp")).select("doc_id", "_gw_row", "fp", "component_id", "_gw_root")
+    by_fp = named.select("fp", "root").join(least.hint("merge"), "root").select(F.col("fp").alias("_gw_fp"), "component_id", F.col("root").alias("_gw_root"))
+    return prints.join(by_fp.hint("merge"), F.col("fp") == F.col("_gw_fp")).select("doc_id", "_gw_row", "fp", "component_id", "_gw_root")
 
 
 def keep_one(docs: DataFrame, **how) -> DataFrame:
