@@ -152,7 +152,7 @@ def keep_one(docs: DataFrame, **how) -> DataFrame:
         F.col("o.doc_id").alias("_gw_i"), F.col("o._gw_row").alias("_gw_r")
     )
     d = docs.withColumn("_gw_row", F.xxhash64(text_or_empty()))
-    kept = d.join(chosen, d["doc_id"].eqNullSafe(F.col("_gw_i")) & (d["_gw_row"] == F.col("_gw_r")), "left_semi")
+    kept = d.join(chosen.hint("merge"), d["doc_id"].eqNullSafe(F.col("_gw_i")) & (d["_gw_row"] == F.col("_gw_r")), "left_semi")
     nth = Window.partitionBy("doc_id", "_gw_row").orderBy(F.lit(1))
     return kept.withColumn("_gw_nth", F.row_number().over(nth)).where(F.col("_gw_nth") == 1).select(*[d[c] for c in docs.columns])
 
