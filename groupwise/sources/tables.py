@@ -72,8 +72,11 @@ def partsupp(lineitem: DataFrame) -> DataFrame:
 
 
 def order_lines(lineitem: DataFrame, orders: DataFrame) -> DataFrame:
-    """One table of customer, date, price and discount of every line."""
-    return lineitem.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).select(
+    """One table of customer, date, price and discount of every line.
+
+    Spark takes the bytes of a file for those of its rows, and orders that pack well would be replicated, however many.
+    """
+    return lineitem.hint("merge").join(orders, F.col("l_orderkey") == F.col("o_orderkey")).select(
         F.col("o_custkey").cast("bigint").alias("cust_id"), F.col("o_orderdate").alias("order_date"),
         money("l_extendedprice").alias("price"), rate("l_discount").alias("discount"),
     )
